@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, licenses, packing, pii, secrets, token_files, warc
+from . import decontamination, licenses, packing, pii, quality, secrets, sketches, token_files, warc
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -31,11 +31,19 @@ def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.scan_pii(table(spark, sf_dir, "documents")).drop("scores")
 
 
+def op5_iblt_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return sketches.edited_fingerprints(table(spark, sf_dir, "documents"))
+
+
 def op6_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     packed = packing.packed_digests(table(spark, sf_dir, "documents"))
     return packed.select("doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset")
 
 
+def op8_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"))
+
+
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     read = warc.archive_roundtrip(table(spark, sf_dir, "pages"))
     return read.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
@@ -48,7 +56,17 @@ def op10_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_decontamination, op2_license_scan, op3_secret_scan, op4_pii, op6_best_fit_packing, op9_warc, op10_token_binary)
+    for f in (
+        op1_decontamination,
+        op2_license_scan,
+        op3_secret_scan,
+        op4_pii,
+        op5_iblt_fingerprint,
+        op6_best_fit_packing,
+        op8_quality_classifier,
+        op9_warc,
+        op10_token_binary,
+    )
 }
 
 ORACLES: dict[str, str] = {
