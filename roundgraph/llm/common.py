@@ -65,7 +65,7 @@ def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterato
             yield batch.slice(at, rows)
 
 
-def map_rows(df: DataFrame, schema: str, make: Callable[[], Callable[[dict], list]]) -> DataFrame:
+def map_rows(df: DataFrame, schema: str, make: Callable[[], Callable[[dict], dict]], rows: int = SLICE_ROWS) -> DataFrame:
     """Arrow map; make() runs once in each task and gives the function from a slice's columns to output columns."""
     from pyspark.sql.types import StructType
     from pyspark.sql.pandas.types import to_arrow_schema
@@ -75,7 +75,7 @@ def map_rows(df: DataFrame, schema: str, make: Callable[[], Callable[[dict], lis
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         step = make()
-        for part in slices(batches):
+        for part in slices(batches, rows):
             out = step({n: part.column(i).to_pylist() for i, n in enumerate(part.schema.names)})
             yield pa.RecordBatch.from_arrays([pa.array(out[n], arrow.field(n).type) for n in names], schema=arrow)
 

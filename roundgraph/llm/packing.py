@@ -23,7 +23,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .common import slices, stored
-from .tokens import encoder, vocabulary_path
+from .tokens import TEXT_ROWS, encoder, vocabulary_path
 
 CAPACITY = 2048
 END_ID = 0
@@ -141,7 +141,7 @@ def pieces(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shard, ranks = TaskContext.get().partitionId(), Counter()
         ids = encoder(vocabulary).ids
-        for part in slices(batches):
+        for part in slices(batches, TEXT_ROWS):
             out = []
             for k, full in zip(part.column(0).to_pylist(), ids(part.column(1).to_pylist())):
                 full += tail

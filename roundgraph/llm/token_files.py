@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from .common import map_rows, shared_dir, slices, stored
 from .images import read_images, write_images
-from .tokens import encoder, vocabulary_path
+from .tokens import TEXT_ROWS, encoder, vocabulary_path
 
 MAGIC = b"RGTB"
 END_ID = 1
@@ -141,7 +141,7 @@ def write_token_files(
 
         return step
 
-    frames = stored(map_rows(docs.select(key, text), "doc_id long, n_tokens long, crc long, frame binary", encode), "frames", "none")
+    frames = stored(map_rows(docs.select(key, text), "doc_id long, n_tokens long, crc long, frame binary", encode, TEXT_ROWS), "frames", "none")
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     ranged = frames.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "crc")
 

@@ -15,7 +15,9 @@ import unicodedata
 import numpy as np
 
 #: Chunks whose ids a Python worker keeps at most.
-KEPT_CHUNKS = 600_000
+KEPT_CHUNKS = 500_000
+#: Texts encoded together.
+TEXT_ROWS = 1024
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
@@ -26,6 +28,7 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
 
 #: A stop or comma that follows a sign other than a letter, digit or white space may join it in one piece.
 JOINED_MARK = re.compile(r"(?:[^\w \t\n\r\x0b\x0c]|_)[.,][ \n\t\r]")
+PLAIN, DOUBLE_MARKS = b"abcdefghijklmnopqrstuvwxyz0123456789 .,\n", (b"..", b".,", b",.", b",,")
 #: Single words encoded in one call.
 JOINED_WORDS = 500
 
@@ -75,19 +78,22 @@ class Encoder:
             return []
         flat = text
         if "<|" not in text:
-            flat = text.encode("utf-8", "surrogatepass").lower().decode("utf-8", "surrogatepass")
-            if "\u0130" not in flat and unicodedata.is_normalized("NFC", flat) and not JOINED_MARK.search(flat):
+            raw = text.encode("utf-8", "surrogatepass").lower()
+            flat = raw.decode("utf-8", "surrogatepass")
+            signs = raw.translate(None, PLAIN).decode("utf-8", "surrogatepass")
+            apart = (not signs or signs.isalpha()) and not any(m in raw for m in DOUBLE_MARKS)
+            if "\u0130" not in signs and unicodedata.is_normalized("NFC", flat) and (apart or not JOINED_MARK.search(flat)):
                 flat = flat.replace(". ", " . ").replace(", ", " , ").replace(".\n", " . ")
         return flat.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
 
     def _learn(self, needed: set[str]) -> None:
-        missing = needed - self.kept.keys()
+        missing = [c for c in needed if c not in self.kept]
         if len(self.kept) + len(missing) > KEPT_CHUNKS // 2:
             self.older, self.kept = self.kept, {}
-            missing = needed
-        again = missing & self.older.keys()
-        self.kept.update((c, self.older[c]) for c in again)
-        new = missing - again
+            missing = list(needed)
+        older = self.older
+        self.kept.update([(c, older[c]) for c in missing if c in older])
+        new = [c for c in missing if c not in older]
         single = [c for c in new if c.isalpha()]
         self.kept.update(zip(single, self._encode_words(single)))
         other = [c for c in new if not c.isalpha()]
