@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
-def write_images(df: DataFrame, path: str, image: str, ending: str, images_per_file: int = 1) -> None:
+def write_images(df: DataFrame, path: str, image: str, ending: str, images_per_file: int = 1, compression: str = "none") -> None:
     """Writes the bytes of column image, each followed by ending, into files of a few images each.
 
     The text writer emits a string's bytes as they are; its commit protocol keeps lost or repeated tasks
@@ -16,6 +16,7 @@ def write_images(df: DataFrame, path: str, image: str, ending: str, images_per_f
         df.select(F.col(image).cast("string").alias("value"))
         .write.option("lineSep", ending)
         .option("maxRecordsPerFile", images_per_file)
+        .option("compression", compression)
         .text(path)
     )
 

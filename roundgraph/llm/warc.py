@@ -13,6 +13,7 @@ payload; null page_ids are kept and are never revisited by others; null urls are
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
 from collections.abc import Iterator
 
@@ -133,7 +134,7 @@ def marked_revisits(pages: DataFrame, key: str, html: str, url: str, revisit_byt
 
 
 def write_archives(pages: DataFrame, path: str, key: str = "page_id", html: str = "html", url: str = "url", revisit_bytes: int = REVISIT_BYTES, segment_bytes: int = SEGMENT_BYTES) -> None:
-    """Writes .warc text of all pages below path, in files of some 16 MB."""
+    """Writes all pages below path, in gzip files of some 16 MB of records."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task, n, image, size = TaskContext.get().partitionId(), 0, [], 0
@@ -151,7 +152,7 @@ def write_archives(pages: DataFrame, path: str, key: str = "page_id", html: str
             yield pa.RecordBatch.from_arrays([pa.array([END.join(image)], pa.binary())], ["image"])
 
     rows = marked_revisits(pages, key, html, url, revisit_bytes)
-    write_images(rows.mapInArrow(run, "image binary"), path, "image", END.decode(), IMAGES_PER_FILE)
+    write_images(rows.mapInArrow(run, "image binary"), path, "image", END.decode(), IMAGES_PER_FILE, "gzip")
 
 
 RECORDS = "page_id long, url string, record_type string, refers_to long, payload_bytes long, payload_digest string, payload binary"
@@ -187,7 +188,7 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
 
     def whole(cols: dict) -> dict:
         rows = []
-        for image in cols["content"]:
+        for image in map(gzip.decompress, cols["content"]):
             for fields, start, end in parse(image):
                 if "WARC-Segment-Number" not in fields:
                     rows.append(_row(fields, image[start:end]))
@@ -195,7 +196,7 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
 
     def segment(cols: dict) -> dict:
         rows = []
-        for image in cols["content"]:
+        for image in map(gzip.decompress, cols["content"]):
             for fields, start, end in parse(image):
                 if number := fields.get("WARC-Segment-Number"):
                     origin = fields.get("WARC-Segment-Origin-ID", fields["WARC-Record-ID"])
