@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import slices, stored
+from .common import slices, stored, utf8
 from .tokens import TEXT_ROWS, encoder, vocabulary_path
 
 CAPACITY = 2048
@@ -154,7 +154,7 @@ def pieces(docs: DataFrame, key: str = "doc_id", text: str = "text", vocabulary:
             cols = list(zip(*out)) or [()] * 7
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, kinds)], [c.split()[0] for c in PIECES.split(", ")])
 
-    return docs.select(key, text).mapInArrow(run, PIECES)
+    return utf8(docs, key, text).mapInArrow(run, PIECES)
 
 
 def place_pieces(table: DataFrame, capacity: int = CAPACITY) -> DataFrame:

@@ -28,15 +28,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import map_rows, shared_dir, slices, stored
+from .common import map_rows, shared_dir, slices, stored, utf8
 from .images import read_images, write_images
 from .tokens import TEXT_ROWS, encoder, vocabulary_path
 
 MAGIC = b"RGTB"
 END_ID = 1
-#: Documents whose ids train the dictionary at most, the bytes taken of each, and the dictionary's size.
+#: Documents whose ids train the dictionary at most, the characters taken of each, and the dictionary's size.
 #: A larger sample makes frames a little smaller; it changes no result.
-SAMPLE_DOCS, SAMPLE_BYTES, DICTIONARY_BYTES = 1500, 4096, 32_768
+SAMPLE_DOCS, SAMPLE_CHARS, DICTIONARY_BYTES = 1500, 4096, 32_768
 BLOCK_BYTES = 4 << 20
 LEVEL = 1
 NO_ID = -(1 << 63)
@@ -116,11 +116,11 @@ def write_token_files(
     spark = docs.sparkSession
     vocabulary = vocabulary or vocabulary_path()
     tail = np.array([end_id], "<u4").tobytes()
-    sample = docs.select(text).where(F.col(text).isNotNull()).limit(SAMPLE_DOCS)
+    sample = docs.select(F.substring(text, 1, SAMPLE_CHARS).cast("binary").alias(text)).where(F.col(text).isNotNull()).limit(SAMPLE_DOCS)
 
     def sample_ids():
         ids = encoder(vocabulary).ids
-        return lambda cols: {"ids": [pack((i + tail)[:SAMPLE_BYTES]) for i in ids([t[:SAMPLE_BYTES] for t in cols[text]])]}
+        return lambda cols: {"ids": [pack(i + tail) for i in ids(cols[text])]}
 
     samples = map_rows(sample, "ids binary", sample_ids)
     dictionary = train_dictionary([bytes(r.ids) for r in samples.collect()])
@@ -141,7 +141,7 @@ def write_token_files(
 
         return step
 
-    frames = stored(map_rows(docs.select(key, text), "doc_id long, n_tokens long, crc long, frame binary", encode, TEXT_ROWS), "frames", "none")
+    frames = stored(map_rows(utf8(docs, key, text), "doc_id long, n_tokens long, crc long, frame binary", encode, TEXT_ROWS), "frames", "none")
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     ranged = frames.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "crc")
 

@@ -13,11 +13,13 @@ import re
 import unicodedata
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
 #: Chunks whose ids a Python worker keeps at most.
 KEPT_CHUNKS = 500_000
 #: Texts encoded together.
-TEXT_ROWS = 1024
+TEXT_ROWS = 2048
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
@@ -27,8 +29,12 @@ def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
 
 
 #: A stop or comma that follows a sign other than a letter, digit or white space may join it in one piece.
-JOINED_MARK = re.compile(r"(?:[^\w \t\n\r\x0b\x0c]|_)[.,][ \n\t\r]")
-PLAIN, DOUBLE_MARKS = b"abcdefghijklmnopqrstuvwxyz0123456789 .,\n", (b"..", b".,", b",.", b",,")
+JOINED_MARK = re.compile(r"(?:[^\w \t\n\r\x0b\x0c]|_)[.,] ")
+#: Letters before signs up to the chunk's end: two pieces or more, cut between the two.
+WORD_THEN_SIGNS = re.compile(r"([^\W\d_]+)([^\w\s\u0300-\u036f]+)")
+SPACED = bytes(32 if b in b"\n\t\r" else b for b in range(256))
+LOWERED = bytes(b + 32 if 65 <= b <= 90 else c for b, c in enumerate(SPACED))
+PLAIN, DOUBLE_MARKS = b"abcdefghijklmnopqrstuvwxyz0123456789 .,", (b"..", b".,", b",.", b",,")
 #: Single words encoded in one call.
 JOINED_WORDS = 500
 
@@ -43,7 +49,7 @@ class Encoder:
         with open(path) as f:
             self.by_chunk = '"pattern":{"Regex":"\'s|' in json.dumps(json.load(f)["pre_tokenizer"], separators=(",", ":"))
         #: Chunks met lately, and those met before them: when the first are too many they become the second.
-        self.kept: dict[str, bytes] = {}
+        self.kept: dict[str, bytes] = {"": b""}
         self.older: dict[str, bytes] = {}
 
     def _encode(self, texts: list[str]) -> list[bytes]:
@@ -71,42 +77,72 @@ class Encoder:
         return out
 
     @staticmethod
-    def _chunks(text: str | None) -> list[str]:
-        """Pieces whose ids make up the text's: case of A-Z doesn't count, and a stop or comma between
-        a letter or digit and white space is a piece of its own."""
+    def _spaced(text: bytes | None) -> bytes:
+        """A text whose pieces between spaces give its ids: case of A-Z doesn't count, and a stop or comma
+        between a letter or digit and white space is a piece of its own."""
         if not text:
-            return []
-        flat = text
-        if "<|" not in text:
-            raw = text.encode("utf-8", "surrogatepass").lower()
-            flat = raw.decode("utf-8", "surrogatepass")
-            signs = raw.translate(None, PLAIN).decode("utf-8", "surrogatepass")
-            apart = (not signs or signs.isalpha()) and not any(m in raw for m in DOUBLE_MARKS)
-            if "\u0130" not in signs and unicodedata.is_normalized("NFC", flat) and (apart or not JOINED_MARK.search(flat)):
-                flat = flat.replace(". ", " . ").replace(", ", " , ").replace(".\n", " . ")
-        return flat.replace("\n", " ").replace("\t", " ").replace("\r", " ").split(" ")
-
-    def _learn(self, needed: set[str]) -> None:
-        missing = [c for c in needed if c not in self.kept]
-        if len(self.kept) + len(missing) > KEPT_CHUNKS // 2:
-            self.older, self.kept = self.kept, {}
-            missing = list(needed)
-        older = self.older
-        self.kept.update([(c, older[c]) for c in missing if c in older])
-        new = [c for c in missing if c not in older]
-        single = [c for c in new if c.isalpha()]
-        self.kept.update(zip(single, self._encode_words(single)))
+            return b""
+        if b"<|" in text:
+            return text.translate(SPACED)
+        flat = text.translate(LOWERED)
+        signs = flat.translate(None, PLAIN)
+        if signs:
+            rest = signs.decode("utf-8", "surrogatepass")
+            if not rest.isalpha() or "\u0130" in rest or not rest.isascii():
+                whole = flat.decode("utf-8", "surrogatepass")
+                if "\u0130" in rest or not unicodedata.is_normalized("NFC", whole):
+                    return flat
+                if not rest.isalpha() and JOINED_MARK.search(whole):
+                    return flat
+        if any(m in flat for m in DOUBLE_MARKS):
+            return flat
+        return flat.replace(b". ", b" . ").replace(b", ", b" , ")
+
+    def _learn(self, new: list[str]) -> None:
+        kept = self.kept
         other = [c for c in new if not c.isalpha()]
-        self.kept.update(zip(other, self._encode(other)))
-
-    def ids(self, texts: list[str | None]) -> list[bytes]:
-        """The ids of each text; none for null and empty texts."""
+        parts = {c: m.groups() for c in other if "<|" not in c and "\u0130" not in c and (m := WORD_THEN_SIGNS.fullmatch(c)) and unicodedata.is_normalized("NFC", c)}
+        single = {c for c in new if c.isalpha()}
+        single.update(w for w, _ in parts.values() if w not in kept)
+        words = list(single)
+        kept.update(zip(words, self._encode_words(words)))
+        rest = {c for c in other if c not in parts}
+        rest.update(x for _, x in parts.values() if x not in kept)
+        rest = list(rest)
+        kept.update(zip(rest, self._encode(rest)))
+        kept.update([(c, kept[w] + kept[x]) for c, (w, x) in parts.items()])
+
+    def _known(self, chunks: list[str]) -> list[bytes]:
+        found = list(map(self.kept.get, chunks))
+        missing = [c for c, f in zip(chunks, found) if f is None]
+        if missing:
+            if len(self.kept) + len(missing) > KEPT_CHUNKS // 2:
+                self.older, self.kept = self.kept, {"": b""}
+            older = self.older
+            self.kept.update([(c, older[c]) for c in missing if c in older])
+            self._learn([c for c in missing if c not in older])
+            kept = self.kept
+            found = [kept[c] if f is None else f for c, f in zip(chunks, found)]
+        return found
+
+    def ids(self, texts: list[bytes | None]) -> list[bytes]:
+        """The ids of each UTF-8 text; none for null and empty texts."""
+        if not texts:
+            return []
         if not self.by_chunk:
-            return self._encode([t or "" for t in texts])
-        flat = [self._chunks(t) for t in texts]
-        self._learn(set().union(*flat))
-        kept = self.kept.__getitem__
-        return [b"".join(map(kept, chunks)) for chunks in flat]
+            return self._encode([(t or b"").decode("utf-8", "surrogatepass") for t in texts])
+        chunks = pc.split_pattern(pa.array([self._spaced(t) for t in texts], pa.string()), " ")
+        coded = chunks.flatten().dictionary_encode()
+        known = self._known(coded.dictionary.to_pylist())
+        sizes = np.fromiter(map(len, known), np.int64, len(known)) // 4
+        flat = np.frombuffer(b"".join(known), "<u4")
+        codes = coded.indices.to_numpy()
+        each = sizes[codes]
+        ends = np.cumsum(each)
+        first = (np.cumsum(sizes) - sizes)[codes]
+        out = flat[np.repeat(first - (ends - each), each) + np.arange(ends[-1] if len(ends) else 0)].tobytes()
+        bounds = (4 * np.concatenate([[0], ends])[chunks.offsets.to_numpy()]).tolist()
+        return [out[a:b] for a, b in zip(bounds, bounds[1:])]
 
 
 @functools.cache
