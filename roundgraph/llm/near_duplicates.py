@@ -356,5 +356,5 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", th
 def deduplicated(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """docs with one document of each group, that with the smallest doc_id; of rows repeating it, one."""
     found = near_duplicates(docs, key, text, **options)
-    stay = found.where(F.col("doc_id").eqNullSafe(F.col("group_id"))).select(F.col("doc_id").alias("stay")).distinct()
-    return docs.join(stay, docs[key].eqNullSafe(stay["stay"])).drop("stay").dropDuplicates([key])
+    stay = found.where(F.col("doc_id").eqNullSafe(F.col("group_id"))).select("doc_id").distinct()
+    return docs.join(stay, docs[key].eqNullSafe(stay["doc_id"]), "left_semi").dropDuplicates([key])
