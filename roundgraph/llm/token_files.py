@@ -60,12 +60,15 @@ def codec(dictionary: bytes) -> tuple[zstandard.ZstdCompressor, zstandard.ZstdDe
 
 
 def pack(ids: bytes) -> bytes:
-    """Planes of the ids' four bytes: the upper ones are mostly zero."""
-    return np.frombuffer(ids, np.uint8).reshape(-1, 4).T.tobytes()
+    """The width in bytes, 2 where all ids fit and else 4, and the ids at that width."""
+    wide = np.frombuffer(ids, "<u4")
+    if len(wide) and wide.max() > 0xFFFF:
+        return b"\4" + ids
+    return b"\2" + wide.astype("<u2").tobytes()
 
 
-def unpack(planes: bytes) -> bytes:
-    return np.frombuffer(planes, np.uint8).reshape(4, -1).T.tobytes()
+def unpack(packed: bytes) -> bytes:
+    return packed[1:] if packed[0] == 4 else np.frombuffer(packed, "<u2", offset=1).astype("<u4").tobytes()
 
 
 def write_block(entries: list[tuple[int, int, int, bytes]], dictionary_hash: str) -> bytes:

@@ -134,14 +134,14 @@ class Encoder:
         chunks = pc.split_pattern(pa.array([self._spaced(t) for t in texts], pa.string()), " ")
         coded = chunks.flatten().dictionary_encode()
         known = self._known(coded.dictionary.to_pylist())
-        sizes = np.fromiter(map(len, known), np.int64, len(known)) // 4
+        sizes = np.fromiter(map(len, known), np.int32, len(known)) // 4
         flat = np.frombuffer(b"".join(known), "<u4")
         codes = coded.indices.to_numpy()
         each = sizes[codes]
-        ends = np.cumsum(each)
-        first = (np.cumsum(sizes) - sizes)[codes]
-        out = flat[np.repeat(first - (ends - each), each) + np.arange(ends[-1] if len(ends) else 0)].tobytes()
-        bounds = (4 * np.concatenate([[0], ends])[chunks.offsets.to_numpy()]).tolist()
+        ends = np.cumsum(each, dtype=np.int32)  # a batch's texts are far below 2^31 bytes
+        shift = (np.cumsum(sizes, dtype=np.int32) - sizes)[codes] - ends + each
+        out = flat[np.repeat(shift, each) + np.arange(ends[-1] if len(ends) else 0, dtype=np.int32)].tobytes()
+        bounds = (4 * np.concatenate([np.zeros(1, np.int64), ends])[chunks.offsets.to_numpy()]).tolist()
         return [out[a:b] for a, b in zip(bounds, bounds[1:])]
 
 
