@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -18,10 +19,17 @@ WORD_TABLE = bytes(
     b + 32 if 65 <= b <= 90 else b if 48 <= b <= 57 or 97 <= b <= 122 or b >= 128 else 32 for b in range(256)
 )
 
+#: Rows that Spark puts in an Arrow batch, where the session has its default: two batches of long texts are in
+#: memory on either side of the pipe.
+BATCH_ROWS, DEFAULT_BATCH_ROWS = 2048, "10000"
 #: Rows of an Arrow batch that a Python step turns into Python objects at once.
 SLICE_ROWS = 512
 
 
+#: Gives freed memory back, with the C library that has such a call.
+TRIM = getattr(ctypes.CDLL(None), "malloc_trim", None)
+
+
 def words(text: bytes | None) -> list[bytes]:
     """The words of a UTF-8 text; none for null."""
     return text.translate(WORD_TABLE).split() if text else []
@@ -56,13 +64,20 @@ def stored(df: DataFrame, name: str = "table", compression: str = "zstd") -> Dat
 
 def utf8(df: DataFrame, key: str, text: str, *more: str) -> DataFrame:
     """(key, text as UTF-8 bytes, more...): what byte-level scans read; other columns are pruned."""
+    setting = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if df.sparkSession.conf.get(setting) == DEFAULT_BATCH_ROWS:
+        df.sparkSession.conf.set(setting, BATCH_ROWS)
     return df.select(F.col(key), F.col(text).cast("binary").alias(text), *(F.col(c) for c in more))
 
 
 def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterator[pa.RecordBatch]:
+    """Parts of the batches; memory that a part's work has freed goes back before the next."""
     for batch in batches:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
+        pa.default_memory_pool().release_unused()
+        if TRIM is not None:
+            TRIM(0)
 
 
 def map_rows(df: DataFrame, schema: str, make: Callable[[], Callable[[dict], dict]], rows: int = SLICE_ROWS) -> DataFrame:

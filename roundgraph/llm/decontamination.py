@@ -30,7 +30,7 @@ from .common import slices, stored, utf8, words
 WINDOW = 10
 SLOP = 15
 GAP = 64
-SEGMENT_TOKENS = 2_000_000
+SEGMENT_TOKENS = 1_000_000
 #: Bytes of test items that go to the executors at once; more items are searched in further blocks.
 BLOCK_BYTES = 16 << 20
 
@@ -107,7 +107,7 @@ def build_index(docs: DataFrame, key: str = "doc_id", text: str = "text", segmen
         if keys:
             yield emit()
 
-    tagged = docs.select(F.col(key), F.col(text).cast("binary"), F.xxhash64(text))
+    tagged = utf8(docs.withColumn("_tag", F.xxhash64(text)), key, text, "_tag")
     return tagged.mapInArrow(run, INDEX)
 
 

@@ -34,7 +34,7 @@ SIGMAS = 6.0
 #: Nodes of a prefix group, and of a cluster, that are compared in one block.
 GROUP_ROWS, BLOCK_ROWS = 1024, 256
 LAST_ID = -(1 << 63)
-KEPT_WORDS = 300_000
+KEPT_WORDS = 150_000
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
 

@@ -42,7 +42,7 @@ def bad_from(value: float, least: float) -> int:
 class Reader:
     """Votes and hashed features of texts; what depends on a token alone is kept for the tokens met."""
 
-    KEPT = 200_000
+    KEPT = 100_000
 
     def __init__(self):
         self.kept: dict[bytes, tuple[int, int, bool]] = {}
