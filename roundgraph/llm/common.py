@@ -9,8 +9,7 @@ import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
-from pyspark import StorageLevel
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Lower-cased ASCII letters, digits and every non-ASCII byte are word bytes; the rest separates words.
@@ -113,4 +112,24 @@ class CodePoints:
         return out
 
 
-MEMORY_AND_DISK = StorageLevel.MEMORY_AND_DISK
+#: Rows of a bucket of neighbouring ids, and how many buckets there are at most.
+BUCKET_ROWS, MOST_BUCKETS = 1024, 8192
+
+
+def id_bounds(ids: DataFrame, rows: int = BUCKET_ROWS, most: int = MOST_BUCKETS) -> list[int]:
+    """Ascending ids of the one column of ids that cut it into buckets of about as many rows each."""
+    name = ids.columns[0]
+    n = ids.count()
+    buckets = max(1, min(most, n // rows))
+    shares = [i / buckets for i in range(1, buckets)]
+    if not shares:
+        return []
+    return sorted(set(ids.agg(F.percentile_approx(name, shares, 10 * most)).first()[0]))
+
+
+def bucket_of(key: Column, bounds: list[int]) -> Column:
+    """How many of the ascending bounds are at most key: a binary search."""
+    depth = max(1, len(bounds).bit_length())
+    padded = F.lit([*bounds, *[(1 << 63) - 1] * ((1 << depth) - len(bounds))])
+    steps = F.array(*(F.lit(1 << i) for i in reversed(range(depth))))
+    return F.aggregate(steps, F.lit(0), lambda lo, w: F.when(F.get(padded, lo + w - 1) <= key, lo + w).otherwise(lo))

@@ -20,13 +20,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+from .common import bucket_of, id_bounds
+
 PIECE = 256
 #: Cells in each of the three tables: of a fingerprint, and of a block's first sketch.
 PRINT_CELLS, BLOCK_CELLS = 4, 3
 #: Keys of both sides that a block holds on average, and the doublings of a sketch before giving up.
 BLOCK_KEYS, DOUBLINGS = 6, 12
-#: Rows of a bucket of neighbouring doc_ids, and how many buckets there are at most.
-BUCKET_ROWS, MOST_BUCKETS = 1024, 8192
 LAST_ID = -(1 << 63)
 
 
@@ -141,24 +141,11 @@ def fingerprint(keys: Column) -> Column:
     return F.array_join(F.transform(cells, lambda c: F.concat_ws(".", c["count"].cast("string"), F.hex(c["key"]), F.hex(c["check"]))), ";")
 
 
-def bucket_of(key: Column, bounds: list[int]) -> Column:
-    """How many of the ascending bounds are at most key: a binary search."""
-    depth = max(1, len(bounds).bit_length())
-    padded = F.lit([*bounds, *[(1 << 63) - 1] * ((1 << depth) - len(bounds))])
-    steps = F.array(*(F.lit(1 << i) for i in reversed(range(depth))))
-    return F.aggregate(steps, F.lit(0), lambda lo, w: F.when(F.get(padded, lo + w - 1) <= key, lo + w).otherwise(lo))
-
-
 def with_next(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, text, next_text). The texts move once, to buckets of neighbouring ids; the head row of each bucket
     (8,192 at most) is also sent to the bucket above, whose last row it follows."""
     rows = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(LAST_ID)).alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"), F.col(key).cast("long").alias("doc_id"))
-    ids = rows.select("id")
-    n = ids.count()
-    buckets = max(1, min(MOST_BUCKETS, n // BUCKET_ROWS))
-    shares = [i / buckets for i in range(1, buckets)]
-    bounds = sorted(set(ids.agg(F.percentile_approx("id", shares, 10 * MOST_BUCKETS)).first()[0] or [])) if shares and n else []
-    bucketed = rows.withColumn("bucket", bucket_of(F.col("id"), bounds))
+    bucketed = rows.withColumn("bucket", bucket_of(F.col("id"), id_bounds(rows.select("id"))))
     heads = {r.bucket: r.id for r in bucketed.groupBy("bucket").agg(F.max("id").alias("id")).collect()}
     order = sorted(heads)
     targets = [(heads[b], order[(i + 1) % len(order)]) for i, b in enumerate(order)] or [(0, 0)]

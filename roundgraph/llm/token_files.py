@@ -25,10 +25,9 @@ import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .common import map_rows, shared_dir, slices, stored, utf8
+from .common import bucket_of, id_bounds, map_rows, shared_dir, slices, stored, utf8
 from .images import read_images, write_images
 from .tokens import TEXT_ROWS, encoder, vocabulary_path
 
@@ -38,6 +37,8 @@ END_ID = 1
 #: A larger sample makes frames a little smaller; it changes no result.
 SAMPLE_DOCS, SAMPLE_CHARS, DICTIONARY_BYTES = 1500, 4096, 32_768
 BLOCK_BYTES = 4 << 20
+#: Documents of a part, a run of doc_ids whose first id's place is counted before the files are written.
+PART_ROWS = 1024
 LEVEL = 1
 NO_ID = -(1 << 63)
 
@@ -114,7 +115,8 @@ def write_token_files(
 ) -> bytes:
     """Writes the files below path and returns the dictionary, which is also stored there.
 
-    The texts are encoded and compressed where they are read; only frames are sorted by doc_id.
+    The texts are encoded and compressed where they are read; only frames are sorted by doc_id. Parts of
+    neighbouring doc_ids (8,192 at most) are counted first, so that every start is known when blocks are made.
     """
     spark = docs.sparkSession
     vocabulary = vocabulary or vocabulary_path()
@@ -144,57 +146,32 @@ def write_token_files(
 
         return step
 
-    frames = stored(map_rows(utf8(docs, key, text), "doc_id long, n_tokens long, crc long, frame binary", encode, TEXT_ROWS), "frames", "none")
-    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    ranged = frames.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id", "crc")
+    rows = map_rows(utf8(docs, key, text), "doc_id long, n_tokens long, crc long, frame binary", encode, TEXT_ROWS)
+    ids = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(NO_ID)).alias("id"))
+    frames = stored(rows.withColumn("part", bucket_of(F.col("doc_id"), id_bounds(ids, PART_ROWS))), "frames", "none")
+    totals = {r.part: r.n for r in frames.groupBy("part").agg(F.sum("n_tokens").alias("n")).collect()}
+    firsts = dict(zip(sorted(totals), [0, *np.cumsum([totals[p] for p in sorted(totals)]).tolist()]))
 
-    def block(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        """Blocks whose starts count from the partition's first id."""
-        entries, size, at, first = [], 0, 0, None
-        for part in slices(batches):
-            for k, n, frame in zip(*(part.column(c).to_pylist() for c in (0, 1, 2))):
+    def blocks(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def image():
+            return pa.RecordBatch.from_arrays([pa.array([write_block(entries, digest)], pa.binary())], ["image"])
+
+        entries, size, own, at = [], 0, None, 0
+        for batch in slices(batches):
+            for part, k, n, frame in zip(*(batch.column(c).to_pylist() for c in range(4))):
                 if entries and size + len(frame) > BLOCK_BYTES:
-                    yield _block_row(first, at, entries)
+                    yield image()
                     entries, size = [], 0
-                if not entries:
-                    first = k
+                if part != own:
+                    own, at = part, firsts[part]
                 entries.append((k, at, n, frame))
                 size, at = size + len(frame), at + n
         if entries:
-            yield _block_row(first, at, entries)
-
-    def _block_row(first, at, entries):
-        body = write_block(entries, digest)
-        return pa.RecordBatch.from_arrays(
-            [pa.array([x], t) for x, t in ((first, pa.int64()), (at, pa.int64()), (entries[0][1], pa.int64()), (body, pa.binary()))],
-            ["first", "until", "since", "image"],
-        )
-
-    shape = "first long, until long, since long, image binary"
-    blocks = stored(
-        ranged.select("doc_id", "n_tokens", "frame").mapInArrow(block, shape).withColumn("part", F.spark_partition_id()),
-        "blocks",
-        "none",
-    )
-    totals = blocks.groupBy("part").agg(F.max("until").alias("n"))
-    before = W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)
-    bases = totals.select("part", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("base"))
-
-    def shift():
-        def step(cols: dict) -> dict:
-            out = []
-            for image, base in zip(cols["image"], cols["base"]):
-                size = int.from_bytes(image[4:8], "little")
-                length = json.loads(image[8 : 8 + size])["index"]
-                index = np.frombuffer(image[8 + size : 8 + size + length], "<i8").reshape(-1, 4).copy()
-                index[:, 1] += base
-                out.append(image[: 8 + size] + index.tobytes() + image[8 + size + length :])
-            return {"image": out}
-
-        return step
+            yield image()
 
-    placed = blocks.join(F.broadcast(bases), "part").select("image", "base")  # a row for each shuffle partition
-    write_images(map_rows(placed, "image binary", shift), f"{path}/files", "image", "\n", 4)
+    spread = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    ranged = frames.repartitionByRange(spread, "part").sortWithinPartitions("part", "doc_id", "crc")
+    write_images(ranged.select("part", "doc_id", "n_tokens", "frame").mapInArrow(blocks, "image binary"), f"{path}/files", "image", "\n", 4)
     return dictionary
 
 

@@ -17,9 +17,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Chunks whose ids a Python worker keeps at most.
-KEPT_CHUNKS = 400_000
+KEPT_CHUNKS = 500_000
 #: Texts encoded together.
-TEXT_ROWS = 1024
+TEXT_ROWS = 2048
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
@@ -34,7 +34,7 @@ JOINED_MARK = re.compile(r"(?:[^\w \t\n\r\x0b\x0c]|_)[.,] ")
 WORD_THEN_SIGNS = re.compile(r"([^\W\d_]+)([^\w\s\u0300-\u036f]+)")
 SPACED = bytes(32 if b in b"\n\t\r" else b for b in range(256))
 LOWERED = bytes(b + 32 if 65 <= b <= 90 else c for b, c in enumerate(SPACED))
-PLAIN, DOUBLE_MARKS = b"abcdefghijklmnopqrstuvwxyz0123456789 .,", (b"..", b".,", b",.", b",,")
+PLAIN, DOUBLE_MARKS = b"abcdefghijklmnopqrstuvwxyz0123456789 .,", re.compile(rb"[.,][.,]")
 #: Single words encoded in one call.
 JOINED_WORDS = 500
 
@@ -94,7 +94,7 @@ class Encoder:
                     return flat
                 if not rest.isalpha() and JOINED_MARK.search(whole):
                     return flat
-        if any(m in flat for m in DOUBLE_MARKS):
+        if DOUBLE_MARKS.search(flat):
             return flat
         return flat.replace(b". ", b" . ").replace(b", ", b" , ")
 

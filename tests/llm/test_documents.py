@@ -7,8 +7,10 @@ from collections import Counter
 
 import pytest
 
+from pyspark.sql import functions as F
+
 import corpus_pipeline
-from roundgraph.llm import decontamination, near_duplicates, quality, sketches
+from roundgraph.llm import common, decontamination, near_duplicates, quality, sketches
 
 from .conftest import plain_words
 from .llm_plain import near_pairs
@@ -152,7 +154,7 @@ def test_sketch_too_small_is_made_larger(spark):
 
 
 def test_bucket_search(spark):
-    df = spark.range(-5, 50).select("id", sketches.bucket_of(__import__("pyspark").sql.functions.col("id"), [0, 7, 8, 30]).alias("b"))
+    df = spark.range(-5, 50).select("id", common.bucket_of(F.col("id"), [0, 7, 8, 30]).alias("b"))
     assert all(r.b == sum(x <= r.id for x in (0, 7, 8, 30)) for r in df.collect())
 
 
@@ -182,7 +184,7 @@ def test_quality_on_held_out_labels(spark):
 
 def test_pipeline_stages(spark, small, odd):
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality classifier", "n-gram Jaccard join", "benchmark decontamination", "PII", "best-fit packing"]
-    docs = spark.read.parquet(f"{small}/documents.parquet").unionByName(odd.select(corpus_pipeline.COLUMNS)).withColumn("extra", __import__("pyspark").sql.functions.lit(1))
+    docs = spark.read.parquet(f"{small}/documents.parquet").unionByName(odd.select(corpus_pipeline.COLUMNS)).withColumn("extra", F.lit(1))
     first = corpus_pipeline.keep_quality(spark, docs, small)
     assert first.columns == corpus_pipeline.COLUMNS
     second = corpus_pipeline.keep_one_of_each_group(spark, first, small)
