@@ -2,6 +2,7 @@
 
 import math
 import os
+import re
 
 import duckdb
 import pytest
@@ -73,4 +74,4 @@ def test_other_parts_do_not_need_the_optional_folder():
         for n in names:
             if n.endswith(".py"):
                 with open(f"{folder}/{n}") as f:
-                    assert "llm" not in f.read().replace("PULL", ""), n
+                    assert not re.search(r"\bllm\b|corpus_pipeline", f.read()), n
