@@ -35,7 +35,7 @@ MAGIC = b"RGTB"
 END_ID = 1
 #: Documents whose ids train the dictionary at most, the characters taken of each, and the dictionary's size.
 #: A larger sample makes frames a little smaller; it changes no result.
-SAMPLE_DOCS, SAMPLE_CHARS, DICTIONARY_BYTES = 1500, 4096, 32_768
+SAMPLE_DOCS, SAMPLE_CHARS, DICTIONARY_BYTES = 1500, 1024, 32_768
 BLOCK_BYTES = 4 << 20
 #: Documents of a part, a run of doc_ids whose first id's place is counted before the files are written.
 PART_ROWS = 1024

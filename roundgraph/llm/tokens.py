@@ -17,9 +17,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Chunks whose ids a Python worker keeps at most.
-KEPT_CHUNKS = 500_000
+KEPT_CHUNKS = 400_000
 #: Texts encoded together.
-TEXT_ROWS = 2048
+TEXT_ROWS = 1536
 
 
 def vocabulary_path(name: str = "word_bpe_49k.json") -> str:
