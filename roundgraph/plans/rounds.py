@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import time
 import uuid
@@ -62,7 +63,18 @@ def shared_folder(spark: SparkSession) -> str:
     if not base:
         base = f"file://{tempfile.mkdtemp(prefix='roundgraph-')}"
         spark.sparkContext.setCheckpointDir(base)
-    return f"{base.rstrip('/')}/rounds-{uuid.uuid4().hex}"
+    path = f"{base.rstrip('/')}/rounds-{uuid.uuid4().hex}"
+    atexit.register(_remove, spark, path)
+    return path
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    try:
+        jvm = spark.sparkContext._jvm
+        target = jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+    except Exception:  # noqa: BLE001  the session is gone at exit: the folder's owner cleans it
+        pass
 
 
 class RoundRunner:
@@ -109,6 +121,4 @@ class RoundRunner:
         return i
 
     def _delete(self, path: str) -> None:
-        jvm = self.spark.sparkContext._jvm
-        target = jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+        _remove(self.spark, path)
