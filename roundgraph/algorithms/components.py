@@ -37,23 +37,26 @@ def components(graph: GraphTables, label: str = "min", max_iters: int | None = N
 
     Each iteration hooks stars to smaller neighbouring parents, then the stars left to any neighbouring
     tree, and halves the depth by a pointer jump; it ends when no pointer moves. Pruning drops edges inside one
-    tree, which can never join two trees.
+    tree, which can never join two trees; once none are left, only pointer jumps remain to be made.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2").where("id1 <> id2")
     forest, _ = run.write(init_forest(GraphTables(graph.nodes.select("id"), edges)), "init", 3)
+    across = True
 
     def iteration(i: int) -> bool:
-        nonlocal forest, edges
-        first, _ = run.write(hook(detect_stars(forest), edges, True), "hook", 6)
-        second = hook(detect_stars(first), edges, False)
-        second, _ = run.write(second, "hook_rest", 6)
-        forest, seen = run.write(pointer_jump(second), "jump", 1, {"moved": F.col("moved")})
+        nonlocal forest, edges, across
+        hooked = forest
+        if across:
+            first, _ = run.write(hook(detect_stars(forest), edges, True), "hook", 6)
+            hooked, _ = run.write(hook(detect_stars(first), edges, False), "hook_rest", 6)
+        forest, seen = run.write(pointer_jump(hooked), "jump", 1, {"moved": F.col("moved")})
         forest = forest.select("id", "p")
-        if prune_internal_edges and seen["moved"]:
+        if prune_internal_edges and seen["moved"] and across:
             ends = edges.join(forest.select(F.col("id").alias("id1"), F.col("p").alias("a")), "id1")
             ends = ends.join(forest.select(F.col("id").alias("id2"), F.col("p").alias("b")), "id2")
-            edges, _ = run.write(ends.where("a <> b").select("id1", "id2"), "edges", 2)
+            edges, left = run.write(ends.where("a <> b").select("id1", "id2"), "edges", 2)
+            across = left["rows"] > 0
         return seen["moved"] == 0
 
     run.until(iteration, max_iters)

@@ -60,7 +60,8 @@ def spanning_forest(graph: GraphTables, weight: str = "w", prune_internal_edges:
 
     Every star hooks across its lightest leaving edge; two stars that chose the same edge make a two-cycle,
     which the next iteration breaks. It ends when no pointer moved and the hooking before found no edge: only
-    the first test could otherwise come too early, while all trees are stars.
+    the first test could otherwise come too early, while all trees are stars. With pruning it also ends when no
+    edge is left between two trees.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2", F.col(weight).alias("w")).where("id1 <> id2")
@@ -78,7 +79,9 @@ def spanning_forest(graph: GraphTables, weight: str = "w", prune_internal_edges:
         if prune_internal_edges and counts["moved"]:
             ends = edges.join(jumped.select(F.col("id").alias("id1"), F.col("p").alias("a")), "id1")
             ends = ends.join(jumped.select(F.col("id").alias("id2"), F.col("p").alias("b")), "id2")
-            edges, _ = run.write(ends.where("a <> b").select("id1", "id2", "w"), "edges", 2)
+            edges, left = run.write(ends.where("a <> b").select("id1", "id2", "w"), "edges", 2)
+            if left["rows"] == 0:
+                return True
         fresh, counts = run.write(hook_min_edge(detect_stars(jumped), edges), "hook", 6, {"hooked": F.col("e").isNotNull()})
         hooked = counts["hooked"]
         if hooked:

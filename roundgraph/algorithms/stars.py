@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.joins import pull_join, push_join
+from ..operators.joins import push_join
 from ..tables import as_edges
 
 
@@ -19,15 +19,13 @@ def detect_stars(forest: DataFrame) -> DataFrame:
     """(id, p, s): s is 1 where the node's whole tree is a star (or a single node).
 
     A node is out if its grandparent isn't its parent, if it is such a node's grandparent, or if its parent
-    is out.
+    is out. A node that stays in by the first rule has a root as parent, and whatever node the second rule
+    strikes, its root is struck as well: so one look at the parent among the struck roots decides.
     """
-    chased = grandparents(forest).withColumn("near", (F.col("p") == F.col("g")).cast("int"))
-    up = as_edges(chased, "id", "g", ("near",))
-    told = pull_join(chased, up, "id2", {"whole": "min(E.near)"}, keep=("p", "near")).df
-    told = told.select("id", "p", (F.least("near", F.coalesce("whole", F.lit(1)))).alias("s"))
-    down = as_edges(told, "p", "id", ("s",))
-    heard = push_join(told, down, "id1", {"s": "least(V.s, E.s)"}).df
-    return heard.select(F.col("id2").alias("id"), F.col("id1").alias("p"), F.col("s").cast("int").alias("s"))
+    chased = grandparents(forest)
+    deep = chased.where("p <> g").select(F.col("g").alias("struck")).distinct()
+    told = chased.join(deep, F.col("p") == F.col("struck"), "left")
+    return told.select("id", "p", ((F.col("p") == F.col("g")) & F.col("struck").isNull()).cast("int").alias("s"))
 
 
 def pointer_jump(forest: DataFrame) -> DataFrame:
