@@ -12,7 +12,8 @@ texts are at least ``threshold`` similar; group_id, the smallest doc_id that cha
 pair is ever emitted: blocks return counts and, for each node, the smallest node it is linked to.
 
 Null and empty texts, and texts without words, only equal their exact copies. Null doc_ids count as the
-smallest 64-bit integer. Rows that share a doc_id but not a text share their links.
+smallest 64-bit integer. Nodes are shingle sets, known by a number of their own: rows that share a doc_id, or
+have none, but differ in their texts have links and groups of their own.
 """
 
 from __future__ import annotations
@@ -98,6 +99,13 @@ class Signer:
 SIGNED = "doc_id long, h1 long, h2 long, s1 long, s2 long, shingles int, signature binary"
 
 
+def row_key(key: str, text: str) -> list[Column]:
+    """doc_id, h1 and h2: what tells rows apart, the id and 128 bits of the text (hashes with two seeds)."""
+    raw = F.coalesce(F.col(text).cast("binary"), F.lit("").cast("binary"))
+    own = F.coalesce(F.col(key).cast("long"), F.lit(LAST_ID))
+    return [own.alias("doc_id"), F.xxhash64(raw).alias("h1"), F.xxhash64(F.lit("second"), raw).alias("h2")]
+
+
 def signed(docs: DataFrame, key: str, text: str, values: int, shingle: int) -> DataFrame:
     """Hashes of the text and of its shingle set (of the text where there is none), and the signature."""
 
@@ -110,16 +118,16 @@ def signed(docs: DataFrame, key: str, text: str, values: int, shingle: int) -> D
 
         def step(cols: dict) -> dict:
             rows = []
-            for k, t in zip(cols[key], cols[text]):
+            for k, t, *h in zip(cols["doc_id"], cols["text"], cols["h1"], cols["h2"]):
                 own = shingles(t)
-                h = halves(t or b"")
                 s = halves(own.tobytes()) if len(own) else h
-                rows.append((LAST_ID if k is None else k, *h, *s, len(own), sign(own) if len(own) else None))
+                rows.append((k, *h, *s, len(own), sign(own) if len(own) else None))
             return dict(zip((c.split()[0] for c in SIGNED.split(", ")), zip(*rows))) if rows else {c.split()[0]: [] for c in SIGNED.split(", ")}
 
         return step
 
-    return map_rows(utf8(docs, key, text), SIGNED, make)
+    keyed = docs.select(*row_key(key, text), F.col(text).alias("text"))
+    return map_rows(utf8(keyed, "doc_id", "text", "h1", "h2"), SIGNED, make)
 
 
 def groups(batches: Iterator[pa.RecordBatch], keys: int) -> Iterator[list[tuple]]:
@@ -226,11 +234,13 @@ def large_group_edges(members: DataFrame, least: float, group_rows: int) -> Data
             some, all_ = [r for r in rows if not r[3]], [r for r in rows if r[3]]
             if some and all_:
                 near = agreement(matrix([r[5] for r in some]), matrix([r[5] for r in all_])) >= least * (len(some[0][5]) // 4)
-                ids = np.array([r[4] for r in all_])
-                out = []
-                for r, hit in zip(some, near):
-                    out += [(max(r[4], b), min(r[4], b)) for b in ids[hit].tolist() if b != r[4]]
-                yield edge_batch(out)
+                # an edge for each node of the block, not for each pair that is near
+                ids = np.unique([r[4] for r in rows])
+                x, y = (np.searchsorted(ids, [r[4] for r in part]) for part in (some, all_))
+                linked = np.zeros((len(ids), len(ids)), bool)
+                linked[np.ix_(x, y)] = near
+                root = smallest_connected(ids, linked | linked.T)
+                yield edge_batch([(a, b) for a, b in zip(ids.tolist(), root.tolist()) if a != b])
 
     dealt = ones.unionByName(others).repartition(F.col("key"), F.col("i"), F.col("j")).sortWithinPartitions("key", "i", "j")
     return near.union(dealt.select("key", "i", "j", "side", "id", "signature").mapInArrow(run, EDGES))
@@ -310,15 +320,17 @@ def prefix_keys(signature: Column, depth: int) -> Column:
     return F.array(*(F.xxhash64(F.lit(t), F.substring(signature, 1 + 4 * depth * t, 4 * depth)) for t in range(TREES)))
 
 
-def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD, shingle: int = SHINGLE, group_rows: int = GROUP_ROWS, block_rows: int = BLOCK_ROWS) -> DataFrame:
-    """(doc_id, class_id, group_id, n_links) of every document."""
+def linked_texts(docs: DataFrame, key: str, text: str, threshold: float = THRESHOLD, shingle: int = SHINGLE, group_rows: int = GROUP_ROWS, block_rows: int = BLOCK_ROWS) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Three tables: rows (doc_id, h1, h2, ...); texts (h1, h2, s1, s2, class_id), one for each text; and classes
+    (s1, s2, head, n_links), one for each shingle set, head being the smallest (doc_id, h1, h2) of its group."""
     depth = prefix_depth(threshold)
     values = depth * TREES
     least = least_agreement(values, threshold)
     rows = stored(signed(docs, key, text, values, shingle), "signed", "none")
     texts = stored(rows.groupBy("h1", "h2", "s1", "s2").agg(F.min("doc_id").alias("class_id")), "texts")
-    counts = texts.groupBy("s1", "s2").agg(F.min("class_id").alias("id"), F.count("*").alias("texts"))
-    nodes = rows.where("shingles > 0").groupBy("s1", "s2").agg(F.min("doc_id").alias("id"), F.first("signature").alias("signature"))
+    classes = texts.groupBy("s1", "s2").agg(F.min(F.struct(F.col("class_id").alias("doc_id"), "h1", "h2")).alias("first"), F.count("*").alias("texts"))
+    classes = stored(classes.withColumn("id", F.monotonically_increasing_id()), "classes")
+    nodes = rows.where("shingles > 0").groupBy("s1", "s2").agg(F.first("signature").alias("signature")).join(classes, ["s1", "s2"])
     nodes = stored(nodes.select("id", "signature"), "nodes", "none")
 
     keyed = nodes.select("id", F.explode(prefix_keys(F.col("signature"), depth)).alias("key"))
@@ -333,28 +345,39 @@ def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", th
     blocks = F.ceil(F.col("size") / block_rows).cast("int")
     placed = (
         clusters.join(sized, "root")
-        .join(counts.select("id", "texts"), "id")
-        .select("id", "texts", F.col("root").alias("cluster"), blocks.alias("blocks"), F.pmod(F.xxhash64("id", F.lit("block")), blocks).cast("int").alias("own"))
+        .join(classes, "id")
+        .select("id", "texts", "first.*", F.col("root").alias("cluster"), blocks.alias("blocks"), F.pmod(F.xxhash64("id", F.lit("block")), blocks).cast("int").alias("own"))
     )
-    bodies = docs.select(F.coalesce(F.col(key).cast("long"), F.lit(LAST_ID)).alias("id"), F.col(text).cast("binary").alias("text"))
-    met = placed.join(bodies, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    bodies = docs.select(*row_key(key, text), F.col(text).cast("binary").alias("text"))
+    # rows that repeat both the id and the text are one body
+    met = placed.join(bodies, ["doc_id", "h1", "h2"]).dropDuplicates(["id"]).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     cells = met.select("cluster", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).cast("int").alias("side"), "id", "texts", "text")
     verified = stored(verify(cells, threshold, shingle), "verified")
     linked = verified.groupBy("id").agg(F.sum("links").alias("links"))
     grouped = connected(verified.where("id <> root").select(F.col("id").alias("a"), F.col("root").alias("b")))
+    heads = grouped.join(classes, "id").groupBy("root").agg(F.min("first").alias("head"))
 
-    every = (
-        texts.join(counts, ["s1", "s2"])
-        .join(linked, "id", "left")
-        .join(grouped, "id", "left")
-        .select("h1", "h2", "s1", "s2", "class_id", F.coalesce("root", "id").alias("group_id"), (F.coalesce("links", F.lit(0)) + F.col("texts") - 1).alias("n_links"))
+    found = (
+        classes.join(linked, "id", "left")
+        .join(grouped.join(heads, "root").select("id", "head"), "id", "left")
+        .select("s1", "s2", F.coalesce("head", "first").alias("head"), (F.coalesce("links", F.lit(0)) + F.col("texts") - 1).alias("n_links"))
     )
+    return rows, texts, found
+
+
+def near_duplicates(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """(doc_id, class_id, group_id, n_links) of every document."""
+    rows, texts, classes = linked_texts(docs, key, text, **options)
+    every = texts.join(classes, ["s1", "s2"]).select("h1", "h2", "s1", "s2", "class_id", F.col("head.doc_id").alias("group_id"), "n_links")
     known = lambda c: F.when(F.col(c) != LAST_ID, F.col(c)).alias(c)
     return rows.select("doc_id", "h1", "h2", "s1", "s2").join(every, ["h1", "h2", "s1", "s2"]).select(known("doc_id"), known("class_id"), known("group_id"), "n_links")
 
 
 def deduplicated(docs: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
-    """docs with one document of each group, that with the smallest doc_id; of rows repeating it, one."""
-    found = near_duplicates(docs, key, text, **options)
-    stay = found.where(F.col("doc_id").eqNullSafe(F.col("group_id"))).select("doc_id").distinct()
-    return docs.join(stay, docs[key].eqNullSafe(stay["doc_id"]), "left_semi").dropDuplicates([key])
+    """docs with one document of each group, that with the smallest doc_id (and, of those, text hash)."""
+    classes = linked_texts(docs, key, text, **options)[2]
+    name = "_row"
+    while name in docs.columns:
+        name = f"_{name}"
+    stay = classes.select(F.col("head").alias(name)).distinct()
+    return docs.withColumn(name, F.struct(*row_key(key, text))).join(stay, name, "left_semi").dropDuplicates([name]).drop(name)
