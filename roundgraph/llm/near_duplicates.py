@@ -1,9 +1,9 @@
-"""N-gram Jaccard join by a MinHash LSH forest, with exact verification.
+"""N-gram Jaccard join by MinHash in fixed bands, with exact verification.
 
 A document is the set of its five-word shingles (a text of fewer words, but not none, is one shingle).
 1. Texts with equal sets are one node, whatever their number: copies are never paired.
-2. Each of ``TREES`` tries sorts the nodes by its own run of MinHash values. Matched prefixes are shortened
-   from ``DEEPEST`` values on until a pair at the threshold shares one in some trie with the target recall.
+2. Each of ``TREES`` bands groups the nodes by a run of MinHash values of its own. The run's length is fixed
+   before the data is read: the longest at which a pair at the threshold shares a band with the target recall.
 3. Within a prefix group, signatures tell which nodes may be similar; connected ones form a cluster.
 4. Within a cluster, in blocks of bounded size, every pair's Jaccard similarity is computed from the texts.
 
