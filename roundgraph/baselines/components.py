@@ -80,15 +80,16 @@ def hash_greater_to_min(graph: GraphTables, max_iters: int = 60, memory_budget_r
     return state.groupBy(F.col("v").alias("id")).agg(F.min("u").alias("p"))
 
 
-def two_hop_squaring(graph: GraphTables, guard_pairs: int = 200_000, meter: Meter | None = None) -> DataFrame:
-    """(id, p): the simulation of shared-memory methods that needs all two-hop pairs; it ends beyond guard_pairs."""
+def two_hop_squaring(graph: GraphTables, guard_pairs: int | None = 200_000, meter: Meter | None = None) -> DataFrame:
+    """(id, p): the simulation of shared-memory methods that needs all two-hop pairs; it ends beyond guard_pairs, if given."""
     run = RoundRunner(graph.nodes.sparkSession, meter)
     state, seen = run.write(_pairs(graph), "pairs")
     while True:
         run.meter.iterations += 1
-        weight = state.groupBy("u").count().agg(F.sum(F.col("count") * F.col("count"))).first()[0] or 0
-        if weight > guard_pairs:
-            raise BudgetExceeded(f"two hops: {weight} pairs")
+        if guard_pairs is not None:
+            weight = state.groupBy("u").count().agg(F.sum(F.col("count") * F.col("count"))).first()[0] or 0
+            if weight > guard_pairs:
+                raise BudgetExceeded(f"two hops: {weight} pairs")
         right = state.select(F.col("v").alias("u"), F.col("u").alias("t"))
         fresh, now = run.write(state.join(right, "u").select("v", F.col("t").alias("u")).distinct(), "pairs", 2)
         state = fresh
