@@ -51,58 +51,90 @@ SCHEMA = (
 )
 
 
+def well_formed(tokens: list[str]) -> int:
+    """How many tokens the longest well-formed expression has that tokens begin with."""
+    operand, depth, good = True, 0, 0
+    for i, token in enumerate(tokens, 1):
+        low = token.lower()
+        if operand and token == "(":
+            depth += 1
+        elif operand and low not in PRECEDENCE and token != ")":
+            operand = False
+        elif not operand and token == ")" and depth:
+            depth -= 1
+        elif not operand and low in PRECEDENCE:
+            operand = True
+        else:
+            break
+        if not operand and not depth:
+            good = i
+    return good
+
+
 def postfix(tokens: list[str]) -> list[str]:
     """Shunting-yard: the longest well-formed expression that tokens begin with, operators last; [] if none."""
     out: list[str] = []
     stack: list[str] = []
-    operand, good = True, []
-    for token in tokens:
+    for token in tokens[: well_formed(tokens)]:
         low = token.lower()
-        if operand and token == "(":
+        if token == "(":
             stack.append(token)
-        elif operand and low not in PRECEDENCE and token != ")":
-            out.append(low)
-            operand = False
-        elif not operand and token == ")" and "(" in stack:
+        elif token == ")":
             while stack[-1] != "(":
                 out.append(stack.pop())
             stack.pop()
-        elif not operand and low in PRECEDENCE:
+        elif low in PRECEDENCE:
             while stack and stack[-1] != "(" and PRECEDENCE[stack[-1]] >= PRECEDENCE[low]:
                 out.append(stack.pop())
             stack.append(low)
-            operand = True
         else:
-            break
-        if not operand and "(" not in stack:
-            good = out + stack[::-1]
-    return good
+            out.append(low)
+    return out + stack[::-1]
 
 
-def evaluate(rpn: list[str]) -> tuple[set[str], list[frozenset[str]]]:
-    """All identifiers named, and the choices: each a set of identifiers that must hold together.
+def evaluate(rpn: list[str]) -> tuple[set[str], set[str]]:
+    """All identifiers named, and those that hold whichever choice is taken.
 
-    ``with`` joins an exception to its licence, ``and`` unites choices, ``or`` offers them side by side;
-    choices that contain another are dropped, so their number stays that of the distinct minimal ones.
+    ``with`` between two identifiers joins an exception to its licence; ``and`` needs what either side needs, as
+    ``with`` does between longer expressions; ``or`` needs what both sides need. No choice is ever written out, so
+    the work is nearly linear in the expression.
     """
-    stack: list[list[frozenset[str]]] = []
+    stack: list[tuple[str | None, set[str]]] = []
     names: set[str] = set()
     for token in rpn:
         if token not in PRECEDENCE:
-            stack.append([frozenset([token])])
+            stack.append((token, {token}))
             names.add(token)
             continue
-        right, left = stack.pop(), stack.pop()
+        (right, needs_right), (left, needs_left) = stack.pop(), stack.pop()
+        if token == "with" and left is not None and right is not None:
+            joined = f"{left}-with-{right}"
+            names.add(joined)
+            stack.append((joined, {joined}))
+            continue
+        few, many = sorted((needs_right, needs_left), key=len)
         if token == "or":
-            found = left + right
-        elif token == "and":
-            found = [a | b for a in left for b in right]
+            found = few & many
+        else:
+            many |= few
+            found = many
+        stack.append((None, found))
+    return names, stack[0][1] if stack else set()
+
+
+def satisfied(rpn: list[str], accepted: set[str]) -> bool:
+    """Whether some choice of the expression needs accepted identifiers only."""
+    stack: list[tuple[str | None, bool]] = []
+    for token in rpn:
+        if token not in PRECEDENCE:
+            stack.append((token, token in accepted))
+            continue
+        (right, b), (left, a) = stack.pop(), stack.pop()
+        if token == "with" and left is not None and right is not None:
+            stack.append((f"{left}-with-{right}", f"{left}-with-{right}" in accepted))
         else:
-            found = [frozenset(f"{x}-with-{y}" for x in a for y in b) for a in left for b in right]
-            names |= set().union(*found)
-        distinct = set(found)
-        stack.append([x for x in distinct if not any(y < x for y in distinct)])
-    return names, stack[0] if stack else []
+            stack.append((None, (a or b) if token == "or" else (a and b)))
+    return bool(stack) and stack[0][1]
 
 
 def automaton() -> ahocorasick.Automaton:
@@ -133,11 +165,11 @@ def scan_text(text: bytes | None, phrases: ahocorasick.Automaton) -> tuple:
         for match in TAG.finditer(text):
             rpn = postfix([t.decode() for t in TOKEN.findall(match[1])])
             if rpn:
-                names, choices = evaluate(rpn)
+                names, needed = evaluate(rpn)
                 kinds["tag"] += 1
                 labels |= names
                 expressions.append(" ".join(rpn))
-                needs |= {"+".join(sorted(c)) for c in choices}
+                needs |= needed
     doubt = 1.0
     for kind, n in kinds.items():
         doubt *= (1 - WEIGHTS[kind]) if n else 1

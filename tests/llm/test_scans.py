@@ -1,7 +1,9 @@
 """License, secret and PII scans against plain regular expressions over whole texts."""
 
 import hashlib
+import random
 import re
+import time
 
 import pytest
 from .llm_plain import luhn_by_table
@@ -44,12 +46,52 @@ def test_license_base(texts):
 
 def test_license_expressions():
     tokens = "( mit or apache-2.0 ) and gpl-2.0 with classpath".split()
-    names, choices = licenses.evaluate(licenses.postfix(tokens))
-    assert set(choices) == {frozenset({"mit", "gpl-2.0-with-classpath"}), frozenset({"apache-2.0", "gpl-2.0-with-classpath"})}
+    names, needed = licenses.evaluate(licenses.postfix(tokens))
+    assert needed == {"gpl-2.0-with-classpath"}
+    assert licenses.satisfied(licenses.postfix(tokens), {"mit", "gpl-2.0-with-classpath"}) and not licenses.satisfied(licenses.postfix(tokens), {"mit", "apache-2.0", "gpl-2.0"})
     assert names == {"mit", "apache-2.0", "gpl-2.0", "classpath", "gpl-2.0-with-classpath"}
     assert licenses.postfix("mit or apache and bsd".split()) == ["mit", "apache", "bsd", "and", "or"]
     assert licenses.postfix("mit and".split()) == ["mit"] and licenses.postfix(["(", "mit"]) == [] and licenses.postfix([]) == []
-    assert licenses.evaluate(licenses.postfix("mit or mit and bsd".split()))[1] == [frozenset({"mit"})]
+    assert licenses.evaluate(licenses.postfix("mit or mit and bsd".split()))[1] == {"mit"}
+
+
+def choices(rpn):
+    """Every choice of an expression, written out."""
+    stack = []
+    for t in rpn:
+        if t not in licenses.PRECEDENCE:
+            stack.append(((t,), [frozenset([t])]))
+            continue
+        (y, right), (x, left) = stack.pop(), stack.pop()
+        if t == "with" and x and y:
+            stack.append(((f"{x[0]}-with-{y[0]}",), [frozenset([f"{x[0]}-with-{y[0]}"])]))
+        else:
+            stack.append(((), left + right if t == "or" else [a | b for a in left for b in right]))
+    return stack[0][1]
+
+
+def test_license_expressions_against_all_choices():
+    rng = random.Random(5)
+
+    def made(depth):
+        if not depth or rng.random() < 0.2:
+            return rng.choice(["a", "b", "c", "d with e", "f"])
+        return f"( {made(depth - 1)} {rng.choice(['and', 'or', 'with'])} {made(depth - 1)} )"
+
+    for _ in range(300):
+        rpn = licenses.postfix(made(3).split())
+        every = choices(rpn)
+        assert licenses.evaluate(rpn)[1] == frozenset.intersection(*every)
+        accepted = set(rng.sample(["a", "b", "c", "d-with-e", "f"], 3))
+        assert licenses.satisfied(rpn, accepted) == any(c <= accepted for c in every)
+
+
+def test_long_license_expressions_take_little_time():
+    line = "SPDX-License-Identifier: " + " and ".join(f"(a{i} or b{i})" for i in range(10_000))
+    began = time.process_time()
+    *_, labels, expressions, needs, _ = licenses.scan_text(line.encode(), licenses.automaton())
+    assert time.process_time() - began < 1 and len(labels.split(",")) == 20_000 and needs == []
+    assert licenses.scan_text(line.replace(" or ", " and ").encode(), licenses.automaton())[-2] == sorted(labels.split(","))
 
 
 def joined(spans, kinds):
