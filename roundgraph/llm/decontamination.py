@@ -139,10 +139,11 @@ class Segment:
         return at
 
     def near(self, terms: list[bytes], slop: int) -> np.ndarray:
-        """Positions of the rarest term around which all terms stand within slop words."""
-        lists = sorted((self.postings.get(t, NONE) for t in set(terms)), key=len)
-        at = lists[0]
-        for other in lists[1:]:
+        """Positions of the rarest term (of equally rare ones the first by its bytes) around which all terms stand
+        within slop words."""
+        lists = sorted((len(self.postings.get(t, NONE)), t) for t in set(terms))
+        at = self.postings.get(lists[0][1], NONE)
+        for other in (self.postings[t] for _, t in lists[1:]):
             if not len(at):
                 break
             found = np.searchsorted(other, at - slop)
@@ -185,7 +186,7 @@ def search_block(index: DataFrame, items: list[tuple[str, bytes | None]], window
             for terms in windows:
                 if not all(t in seg.postings for t in terms):
                     continue
-                at = seg.near(terms, slop)
+                at = seg.near(terms, max(slop, len(terms) - 1))
                 if not len(at):
                     continue
                 close.update((d, item) for d in documents(at))
@@ -243,14 +244,23 @@ def item_blocks(benchmark: DataFrame, key: str, text: str, limit: int = BLOCK_BY
 
 
 def find_matches(docs: DataFrame, benchmark: DataFrame, key: str = "doc_id", text: str = "text", item_key: str = "item_id", item_text: str = "text", window: int = WINDOW, slop: int = SLOP, block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """One row per document: doc_id, n_words, runs of hit words, items with exact and with close windows."""
+    """One row per document: doc_id, n_words, runs of hit words, items with exact and with close windows.
+
+    Where a window is longer than ``slop`` + 1 words, its terms may stand as far apart as in the window itself.
+    """
+    if max(slop, window - 1) >= GAP:
+        raise ValueError(f"slop and window must be below {GAP}, the distance of two documents in a segment")
     index = stored(build_index(docs, key, text), "index", "none")
-    found = [search_block(index, block, window, slop) for block in item_blocks(benchmark, item_key, item_text, block_bytes)]
-    if len(found) == 1:
-        return found[0]
-    every = found[0]
-    for more in found[1:]:
-        every = every.unionByName(more)
+    blocks = item_blocks(benchmark, item_key, item_text, block_bytes)
+    block, more = next(blocks), next(blocks, None)
+    if more is None:
+        return search_block(index, block, window, slop)
+    every = None
+    while block is not None:
+        # written block by block, so that the driver holds two blocks at most
+        found = stored(search_block(index, block, window, slop), "matches")
+        every = found if every is None else every.unionByName(found)
+        block, more = more, next(blocks, None)
     merged = every.groupBy("segment", "place", "doc_id", "tag", "n_words").agg(
         F.flatten(F.collect_list("runs")).alias("runs"),
         F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"),
