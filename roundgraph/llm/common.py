@@ -61,11 +61,16 @@ def stored(df: DataFrame, name: str = "table", compression: str = "zstd") -> Dat
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def small_batches(spark: SparkSession) -> None:
+    """Batches that bound the memory of long texts, where the session has Spark's default."""
+    setting = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if spark.conf.get(setting) == DEFAULT_BATCH_ROWS:
+        spark.conf.set(setting, BATCH_ROWS)
+
+
 def utf8(df: DataFrame, key: str, text: str, *more: str) -> DataFrame:
     """(key, text as UTF-8 bytes, more...): what byte-level scans read; other columns are pruned."""
-    setting = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    if df.sparkSession.conf.get(setting) == DEFAULT_BATCH_ROWS:
-        df.sparkSession.conf.set(setting, BATCH_ROWS)
+    small_batches(df.sparkSession)
     return df.select(F.col(key), F.col(text).cast("binary").alias(text), *(F.col(c) for c in more))
 
 

@@ -13,20 +13,24 @@ the documents whose score reaches ``keep_at``. Repeated rows get equal results.
 from __future__ import annotations
 
 import math
+import operator
 import re
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, DoubleType, StringType, StructField, StructType
 
-from .common import map_rows, utf8
+from .common import SLICE_ROWS, small_batches, stored
 
 GOOD, BAD, NONE = 1, 0, -1
 #: All but the last two call bad or nothing; what a document that none of them calls is, the last ones say.
 LABELLERS = ("shouting", "symbols", "cells", "stutter", "variety", "lines", "word_length", "endings", "plain")
 #: Documents that train the scorer at most (those with the smallest text digests), and its feature space.
-SAMPLE_DOCS, BUCKETS = 4000, 1 << 13
+SAMPLE_DOCS, BITS = 4000, 13
+BUCKETS = 1 << BITS
 KEEP_AT, LEAST_TOKENS = 0.5, 4
 TOKEN = re.compile(rb"\S+")
 #: Bytes to their kind: upper X, lower and non-ASCII x, digit 9, other signs themselves.
@@ -45,31 +49,36 @@ class Reader:
     KEPT = 100_000
 
     def __init__(self):
-        self.kept: dict[bytes, tuple[int, int, bool]] = {}
-
-    def token(self, token: bytes) -> tuple[int, int, bool]:
-        """(bucket of the word, bucket of its shape, has a tail of signs)."""
-        found = self.kept.get(token)
-        if found is None:
-            shape = RUN.sub(rb"\1+", token.translate(SHAPE))
-            found = (bucket(b"w" + token.lower()), bucket(b"s" + shape), bool(TAIL.search(token)))
-            if len(self.kept) >= self.KEPT:
-                self.kept.clear()
-            self.kept[token] = found
-        return found
-
-    def votes(self, text: bytes | None) -> tuple[int, ...]:
+        #: Of each token the bucket of its word, that of its shape and whether it has a tail of signs, in one number.
+        self.kept: dict[bytes, int] = {}
+
+    def tokens(self, distinct: Counter) -> np.ndarray:
+        kept = self.kept
+        if len(kept) > self.KEPT:
+            kept.clear()
+        for token in distinct:
+            if token not in kept:
+                shape = RUN.sub(rb"\1+", token.translate(SHAPE))
+                kept[token] = bucket(b"w" + token.lower()) | bucket(b"s" + shape) << BITS | bool(TAIL.search(token)) << 2 * BITS
+        return np.fromiter(map(kept.__getitem__, distinct), np.int64, len(distinct))
+
+    def read(self, text: bytes | None) -> tuple[tuple[int, ...], bytes | None]:
+        """The labellers' votes, and the features: null where the text has too few tokens to be scored."""
         tokens = text.split() if text else []
         if not tokens:
-            return (NONE,) * len(LABELLERS)
+            return (NONE,) * len(LABELLERS), None
         n = len(tokens)
+        counts = Counter(tokens)
+        known, times = self.tokens(counts), np.fromiter(counts.values(), np.int64, len(counts))
+        stutter = sum(map(operator.eq, tokens, tokens[1:]))
+        return self._votes(text, n, counts, stutter, int(times[known >> 2 * BITS > 0].sum()), sum(map(len, tokens))), self._features(known, times, stutter) if n >= LEAST_TOKENS else None
+
+    @staticmethod
+    def _votes(text: bytes, n: int, counts: Counter, stutter: int, signs: int, length: int) -> tuple[int, ...]:
         kinds = text.translate(SHAPE)
         upper = kinds.count(b"X")
         letters = upper + kinds.count(b"x")
-        counts = Counter(tokens)
-        signs = sum(c for t, c in counts.items() if self.token(t)[2])
-        stutter = sum(a == b for a, b in zip(tokens, tokens[1:]))
-        lines = [x.strip() for x in text.split(b"\n") if x.strip()]
+        lines = [y for x in text.split(b"\n") if (y := x.strip())]
         repeated = len(lines) - len(set(lines))
         ended = sum(x.endswith((b".", b"!", b"?", b":", b'"')) for x in lines)
         many = n >= 8
@@ -80,20 +89,26 @@ class Reader:
             bad_from(stutter / n, 0.15) if many else NONE,
             bad_from(1 - len(counts) / n, 0.93) if n >= 60 else NONE,
             bad_from(repeated / len(lines), 0.5) if len(lines) >= 4 else NONE,
-            bad_from(sum(map(len, tokens)) / n, 16.0) if many else NONE,
+            bad_from(length / n, 16.0) if many else NONE,
         )
         endings = GOOD if ended >= 0.7 * len(lines) else BAD if ended <= 0.1 * len(lines) and len(lines) >= 3 else NONE
         return (*found, endings, GOOD if BAD not in found else NONE)
 
-    def features(self, text: bytes | None) -> tuple[np.ndarray, np.ndarray]:
-        """Distinct buckets and their weights, of length 1 together: words, shapes, and repeats of the last token."""
-        tokens = text.split() if text else []
-        if not tokens:
-            return np.zeros(0, np.int64), np.zeros(0)
-        rows = np.array([self.token(t)[:2] for t in tokens], np.int64)
-        same = sum(a == b for a, b in zip(tokens, tokens[1:]))
-        at, n = np.unique(np.concatenate([rows[:, 0], np.repeat(rows[:, 1], SHAPE_WEIGHT), np.full(same * SHAPE_WEIGHT, SAME)]), return_counts=True)
-        return at, n / math.sqrt(float((n.astype(float) ** 2).sum()))
+    @staticmethod
+    def _features(known: np.ndarray, times: np.ndarray, stutter: int) -> bytes:
+        """Distinct buckets and how often each is met: words, shapes, and repeats of the last token."""
+        low = (1 << BITS) - 1
+        at = np.concatenate([known & low, known >> BITS & low, [SAME]])
+        met = np.bincount(at, np.concatenate([times, SHAPE_WEIGHT * times, [SHAPE_WEIGHT * stutter]]), 1 << BITS)
+        at = np.flatnonzero(met)
+        return at.astype("<u2").tobytes() + met[at].astype("<u4").tobytes()
+
+
+def unpack(features: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Buckets and their weights, of length 1 together."""
+    size = len(features) // 6
+    at, n = np.frombuffer(features, "<u2", size), np.frombuffer(features, "<u4", size, 2 * size).astype(float)
+    return at, n / math.sqrt(float(n @ n))
 
 
 SHAPE_WEIGHT = 4
@@ -108,14 +123,26 @@ def bucket(key: bytes) -> int:
 SAME = bucket(b"=same")
 
 
-def vote_patterns(docs: DataFrame, key: str, text: str) -> DataFrame:
-    """(doc_id, pattern): the votes of each document as digits 0 bad, 1 good, 2 none."""
+@F.arrow_udf(StructType([StructField("pattern", StringType()), StructField("features", BinaryType())]))
+def readings(texts: pa.Array) -> pa.Array:
+    """The votes of each text as digits 0 bad, 1 good, 2 none, and its features."""
+    reader, patterns, features = Reader(), [], []
+    for at in range(0, len(texts), SLICE_ROWS):
+        for text in texts.slice(at, SLICE_ROWS).to_pylist():
+            votes, found = reader.read(text)
+            patterns.append("".join("2" if v < 0 else str(v) for v in votes))
+            features.append(found)
+    return pa.StructArray.from_arrays([pa.array(patterns, pa.string()), pa.array(features, pa.binary())], ["pattern", "features"])
 
-    def make():
-        reader = Reader()
-        return lambda cols: {"doc_id": cols[key], "pattern": ["".join("2" if v < 0 else str(v) for v in reader.votes(t)) for t in cols[text]]}
 
-    return map_rows(utf8(docs, key, text), "doc_id long, pattern string", make)
+def read_texts(docs: DataFrame, text: str, name: str, keep: list[str]) -> DataFrame:
+    """The columns to keep and a struct column of that name: digest of the text, pattern of votes, features. The
+    only pass that reads texts; its rows are written, and all that follows reads them."""
+    small_batches(docs.sparkSession)
+    body = F.col(text).cast("binary")
+    read = docs.withColumn(name, readings(body))
+    found = F.struct(F.xxhash64(body).alias("digest"), F.col(f"{name}.pattern").alias("pattern"), F.col(f"{name}.features").alias("features"))
+    return stored(read.select(*keep, found.alias(name)), "read")
 
 
 def expectation_maximisation(patterns: dict[str, int], rounds: int = 200, smoothing: float = 1.0) -> tuple[float, np.ndarray, dict[str, float]]:
@@ -168,73 +195,54 @@ def fit_linear(rows: list[tuple[np.ndarray, np.ndarray]], labels: np.ndarray, ep
     return (total / steps, total_bias / steps) if steps else (weights, bias)
 
 
-def train(docs: DataFrame, key: str = "doc_id", text: str = "text", sample_docs: int = SAMPLE_DOCS) -> tuple[np.ndarray, float, dict[str, float]]:
-    """Weights, bias and the posterior of each vote pattern.
+def train(read: DataFrame, name: str, sample_docs: int = SAMPLE_DOCS) -> tuple[np.ndarray, float, dict[str, float]]:
+    """Weights, bias and the posterior of each vote pattern, from the struct column that read_texts adds.
 
-    Votes are counted over all documents. The training sample is the sample_docs documents with the smallest
-    digests of their text, so it doesn't depend on how the table is laid out; equal texts count once.
+    Votes are counted over all documents. The training sample is of sample_docs documents at most (49 kB each at
+    most): those whose texts' digests are among the lowest share of all digests that holds as many documents, so
+    it doesn't depend on how the table is laid out; equal texts count once.
     """
-    counted = vote_patterns(docs, key, text).groupBy("pattern").count().collect()
-    _, _, posterior = expectation_maximisation({r.pattern: r["count"] for r in counted})
-    body = F.col(text).cast("binary")
-    digests = docs.select(F.xxhash64(body).alias("digest"), F.octet_length(body).alias("size")).where("size > 0")
-    cut = digests.groupBy("digest").agg(F.lit(1).alias("one")).orderBy("digest").limit(sample_docs).agg(F.max("digest")).first()[0]
-    chosen = docs.select(F.col(key).cast("long").alias("k"), body.alias("t"), F.xxhash64(body).alias("digest")).where(F.col("digest") <= F.lit(cut if cut is not None else 0))
-
-    def make():
-        reader = Reader()
-
-        def step(cols: dict) -> dict:
-            got = [reader.features(t) for t in cols["t"]]
-            votes = ["".join("2" if v < 0 else str(v) for v in reader.votes(t)) for t in cols["t"]]
-            return {"digest": cols["digest"], "pattern": votes, "at": [a.tolist() for a, _ in got], "x": [x.tolist() for _, x in got]}
-
-        return step
-
-    rows = map_rows(chosen.select("t", "digest"), "digest long, pattern string, at array<int>, x array<double>", make)
-    sample = rows.groupBy("digest").agg(F.min(F.struct("pattern", "at", "x")).alias("row")).orderBy("digest").limit(sample_docs).select("row.*").collect()
-    features = [(np.array(r.at, np.int64), np.array(r.x)) for r in sample if r.at]
-    labels = np.array([posterior[r.pattern] for r in sample if r.at])
-    weights, bias = fit_linear(features, labels)
+    rows = read.select(f"{name}.*")
+    counted = {r.pattern: r["count"] for r in rows.groupBy("pattern").count().collect()}
+    _, _, posterior = expectation_maximisation(counted)
+    share = min(1.0, sample_docs / max(1, sum(counted.values())))
+    cut = min((1 << 63) - 1, -(1 << 63) + int(share * 2.0**64))
+    chosen = rows.where((F.col("digest") <= F.lit(cut)) & F.col("features").isNotNull())
+    sample = chosen.groupBy("digest").agg(F.min(F.struct("pattern", "features")).alias("row")).orderBy("digest").limit(sample_docs).select("row.*").collect()
+    features = [unpack(bytes(r.features)) for r in sample]
+    weights, bias = fit_linear(features, np.array([posterior[r.pattern] for r in sample]))
     return weights, bias, posterior
 
 
-def goodness(reader: Reader, text: bytes | None, weights: np.ndarray, bias: float) -> float:
-    if not text or len(text.split(None, LEAST_TOKENS - 1)) < LEAST_TOKENS:
-        return 1.0
-    at, x = reader.features(text)
-    return round(1 / (1 + math.exp(-max(-30.0, min(30.0, float(weights[at] @ x) + bias)))), 6)
-
-
-def score(docs: DataFrame, weights: np.ndarray, bias: float, key: str = "doc_id", text: str = "text", keep_at: float = KEEP_AT) -> DataFrame:
-    """(doc_id, score, kept) of every document. The model has a fixed size, so it goes along with the tasks."""
+def scorer(weights: np.ndarray, bias: float):
+    """A column function from features to scores. The model has a fixed size, so it goes along with the tasks."""
 
-    def make():
-        reader = Reader()
+    def goodness(features: bytes | None) -> float:
+        if features is None:
+            return 1.0
+        at, x = unpack(features)
+        return round(1 / (1 + math.exp(-max(-30.0, min(30.0, float(weights[at] @ x) + bias)))), 6)
 
-        def step(cols: dict) -> dict:
-            scores = [goodness(reader, t, weights, bias) for t in cols[text]]
-            return {"doc_id": cols[key], "score": scores, "kept": [s >= keep_at for s in scores]}
+    @F.arrow_udf(DoubleType())
+    def scores(features: pa.Array) -> pa.Array:
+        return pa.array([goodness(f) for f in features.to_pylist()], pa.float64())
 
-        return step
-
-    return map_rows(utf8(docs, key, text), "doc_id long, score double, kept boolean", make)
+    return scores
 
 
 def classify(docs: DataFrame, key: str = "doc_id", text: str = "text", sample_docs: int = SAMPLE_DOCS, keep_at: float = KEEP_AT) -> DataFrame:
     """Trains on docs and scores them: (doc_id, score, kept)."""
-    weights, bias, _ = train(docs, key, text, sample_docs)
-    return score(docs, weights, bias, key, text, keep_at)
+    read = read_texts(docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).alias("text")), "text", "read", ["doc_id"])
+    weights, bias, _ = train(read, "read", sample_docs)
+    scored = read.select("doc_id", scorer(weights, bias)("read.features").alias("score"))
+    return scored.withColumn("kept", F.col("score") >= keep_at)
 
 
-def kept_documents(docs: DataFrame, key: str = "doc_id", text: str = "text", sample_docs: int = SAMPLE_DOCS, keep_at: float = KEEP_AT) -> DataFrame:
+def kept_documents(docs: DataFrame, text: str = "text", sample_docs: int = SAMPLE_DOCS, keep_at: float = KEEP_AT) -> DataFrame:
     """docs without those that the classifier, trained on them, rejects."""
-    weights, bias, _ = train(docs, key, text, sample_docs)
-
-    @F.pandas_udf("boolean")
-    def passes(texts):
-        reader = Reader()
-
-        return texts.map(lambda t: goodness(reader, t.encode("utf-8", "surrogatepass") if t else None, weights, bias) >= keep_at)
-
-    return docs.where(passes(F.col(text)))
+    name = "_read"
+    while name in docs.columns:
+        name = f"_{name}"
+    read = read_texts(docs, text, name, docs.columns)
+    weights, bias, _ = train(read, name, sample_docs)
+    return read.where(scorer(weights, bias)(F.col(f"{name}.features")) >= keep_at).drop(name)
