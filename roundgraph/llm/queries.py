@@ -1,4 +1,8 @@
-"""The registered queries of this subpackage: each applies one operator to its whole table."""
+"""The registered queries of this subpackage: each applies one operator to its whole table.
+
+The last four hold the columns of operators 2 to 5 that SQL can express, for the comparison with it;
+benchmark_proximity holds the one column of operator 1 that SQL can't.
+"""
 
 from __future__ import annotations
 
@@ -8,6 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import decontamination, licenses, near_duplicates, packing, pii, quality, secrets, sketches, token_files, warc
+from .oracles import ORACLES
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,20 +21,24 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontamination.decontamination_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
-    return found.drop("n_near")
+    return found.drop("n_near")  # a column for benchmark_proximity: SQL can't tell it
+
+
+def benchmark_proximity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = decontamination.decontamination_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+    return found.select("doc_id", "n_near")
 
 
 def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    found = licenses.scan_licenses(table(spark, sf_dir, "documents"))
-    return found.select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score")
+    return licenses.scan_licenses(table(spark, sf_dir, "documents"))
 
 
 def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secrets.scan_secrets(table(spark, sf_dir, "documents")).drop("guesses_log10")
+    return secrets.scan_secrets(table(spark, sf_dir, "documents"))
 
 
 def op4_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pii.scan_pii(table(spark, sf_dir, "documents")).drop("scores")
+    return pii.scan_pii(table(spark, sf_dir, "documents"))
 
 
 def op5_iblt_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -59,6 +68,22 @@ def op10_token_binary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return read.select("doc_id", "start", "n_tokens", F.crc32("ids").alias("ids_crc32"))
 
 
+def license_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op2_license_scan(spark, sf_dir).select("doc_id", "n_words", "n_base", "first_word", "last_word", "base_labels")
+
+
+def secret_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op3_secret_scan(spark, sf_dir).select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256")
+
+
+def pii_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op4_pii(spark, sf_dir).select("doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256")
+
+
+def fingerprint_base(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return op5_iblt_fingerprint(spark, sf_dir).drop("fingerprint", "edited_fingerprint")
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
     for f in (
@@ -72,30 +97,12 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
         op8_quality_classifier,
         op9_warc,
         op10_token_binary,
+        benchmark_proximity,
+        license_base,
+        secret_base,
+        pii_base,
+        fingerprint_base,
     )
 }
 
-WORDS = r"""regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+')"""
-
-ORACLES: dict[str, str] = {
-    "op1_decontamination": f"""
-        WITH d AS (SELECT doc_id, {WORDS} AS w FROM documents), i AS (SELECT item_id, {WORDS} AS w FROM benchmark),
-        win AS (SELECT DISTINCT item_id, least(10, len(w)) AS k, array_to_string(w[s:s + 9], ' ') AS g
-                FROM (SELECT item_id, w, unnest(range(1, greatest(1, len(w) - 9) + 1)) AS s FROM i WHERE len(w) > 0)),
-        grams AS (SELECT doc_id, p, k, array_to_string(w[p:p + k - 1], ' ') AS g
-                  FROM (SELECT doc_id, w, k, unnest(range(1, len(w) - k + 2)) AS p FROM d, (SELECT DISTINCT k FROM win) WHERE len(w) >= k)),
-        hits AS (SELECT doc_id, item_id, p, k FROM grams JOIN win USING (k, g)),
-        places AS (SELECT doc_id, count(DISTINCT q) AS n FROM (SELECT doc_id, unnest(range(p, p + k)) AS q FROM hits) GROUP BY doc_id),
-        found AS (SELECT doc_id, count(DISTINCT item_id) AS n, string_agg(DISTINCT CAST(item_id AS VARCHAR), ',' ORDER BY CAST(item_id AS VARCHAR)) AS ids FROM hits GROUP BY doc_id)
-        SELECT d.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(places.n, 0) AS n_hit, coalesce(found.n, 0) AS n_items,
-               sha256(coalesce(ids, '')) AS items_sha256, coalesce(places.n, 0) > 0 AS contaminated
-        FROM d LEFT JOIN places USING (doc_id) LEFT JOIN found USING (doc_id)""",
-    "op9_warc": """
-        WITH p AS (SELECT page_id, encode(coalesce(html, '')) AS b FROM pages),
-        d AS (SELECT page_id, octet_length(b) AS n, sha1(b) AS h FROM p),
-        k AS (SELECT h, max(page_id) AS keeper FROM d WHERE n >= 1000 GROUP BY h)
-        SELECT d.page_id, CAST(d.n AS BIGINT) AS payload_bytes, d.h AS payload_digest,
-               CASE WHEN k.keeper IS NULL OR k.keeper = d.page_id THEN 'response' ELSE 'revisit' END AS record_type,
-               CASE WHEN k.keeper <> d.page_id THEN k.keeper END AS refers_to
-        FROM d LEFT JOIN k ON d.h = k.h AND d.n >= 1000""",
-}
+__all__ = ["ORACLES", "QUERIES"]

@@ -1,12 +1,16 @@
 """Document fingerprints: invertible Bloom lookup sketches over hashed paragraphs, with SQL expressions only.
 
-A text's paragraphs are its lines, those over ``PIECE`` characters cut into pieces of that length; each is
-hashed to 64 bits and counts once. A sketch is three tables of cells; a key is added to one cell of each, as
-count, exclusive-or of keys and exclusive-or of check hashes. Two sketches are subtracted cell by cell (adding
-one side's keys with the opposite sign does just that), and peeling takes out keys that are alone in a cell
-until nothing is left: those are the paragraphs in which the texts differ. A sketch too small to be peeled
-is made anew at twice the size. Keys are dealt by hash to blocks of a few, each with a sketch of its own, so
-the work is linear in the number of paragraphs.
+A text's paragraphs are its lines, longer ones cut after ``LEAST`` characters behind the first word that ends in one of
+``ENDINGS`` and its space (so that cuts after an insertion fall where they fell before), or after ``PIECE``
+characters; each is hashed to 64 bits and counts once. A sketch is three tables of cells. A key is added to one cell of each:
+count, exclusive-or of keys and exclusive-or of check hashes; only cells that aren't empty are kept, in order.
+Each version is sketched once at ``GROWTH`` times ``WIDTH``; its fingerprint is that sketch folded to ``WIDTH``.
+
+To compare two versions their fingerprints are subtracted cell by cell, and peeling takes out keys that are alone
+in a cell until nothing is left: those are the paragraphs in which the versions differ. A sketch too small for the
+difference leaves cells that can't be peeled; then the same is done with the sketches that the fingerprints were
+folded from, and after that with new ones, each time ``GROWTH`` times as large. Work is linear, but for sorting,
+in the number of paragraphs.
 
 Null texts are empty texts. The next document is the one before it by doc_id, the last one's is the first;
 of rows with the same doc_id the one with the smaller text comes first, and null doc_ids come last.
@@ -22,12 +26,17 @@ from pyspark.sql import functions as F
 
 from .common import bucket_of, id_bounds
 
-PIECE = 256
-#: Cells in each of the three tables: of a fingerprint, and of a block's first sketch.
-PRINT_CELLS, BLOCK_CELLS = 4, 3
-#: Keys of both sides that a block holds on average, and the doublings of a sketch before giving up.
-BLOCK_KEYS, DOUBLINGS = 6, 12
+LEAST, PIECE = 64, 256
+#: Letters and marks that a cut comes behind when they end a word, as they do about a third of words.
+ENDINGS = "dgkmpuwyDGKMPUWY.,;:!?"
+PARAGRAPH = rf"[^\n]{{{LEAST},{PIECE - 2}}}?[{ENDINGS}] |[^\n]{{1,{PIECE}}}"
+#: Cells in each of a fingerprint's three tables, how much larger a sketch is made, and how often at most.
+WIDTH, GROWTH, RETRIES = 4, 8, 8
+#: Rounds of peeling before a sketch counts as too small.
+ROUNDS = 32
 LAST_ID = -(1 << 63)
+NO_KEYS = "array<bigint>"
+CELLS = "array<struct<at: int, n: int, key: bigint, check: bigint>>"
 
 
 def let(value: Column, body: Callable[[Column], Column]) -> Column:
@@ -36,109 +45,112 @@ def let(value: Column, body: Callable[[Column], Column]) -> Column:
 
 
 def paragraph_keys(text: Column) -> Column:
-    pieces = F.regexp_extract_all(text, F.lit(rf"[^\n]{{1,{PIECE}}}"), F.lit(0))
-    return F.array_distinct(F.transform(pieces, lambda p: F.xxhash64(p)))
+    return F.array_distinct(F.transform(F.regexp_extract_all(text, F.lit(PARAGRAPH), F.lit(0)), lambda p: F.xxhash64(p)))
 
 
 def check_hash(key: Column) -> Column:
     return F.xxhash64(key, F.lit("check"))
 
 
-def place(key: Column, table: Column, cells: Column) -> Column:
-    """The key's cell in one of the three tables."""
-    return F.pmod(F.call_function("shiftrightunsigned", key, table * 17), cells)
+def cell(at: Column, n: Column, key: Column, check: Column) -> Column:
+    return F.struct(at.cast("int").alias("at"), n.cast("int").alias("n"), key.alias("key"), check.alias("check"))
 
 
-def cell(count: Column, key: Column, check: Column) -> Column:
-    return F.struct(count.alias("count"), key.alias("key"), check.alias("check"))
+def entries(keys: Column, width: Column) -> Column:
+    """The three cells that each of the (key, n) structs alone would fill."""
 
+    def three(k: Column) -> Column:
+        def at(table: int) -> Column:
+            return F.lit(table) * width + F.pmod(F.call_function("shiftrightunsigned", k["key"], F.lit(17 * table)), width.cast("long"))
 
-def added(c: Column, key: Column, sign: Column) -> Column:
-    return cell(c["count"] + sign, c["key"].bitwiseXOR(key), c["check"].bitwiseXOR(check_hash(key)))
+        return let(check_hash(k["key"]), lambda check: F.array(*(cell(at(t), k["n"], k["key"], check) for t in range(3))))
 
+    return F.flatten(F.transform(keys, three))
 
-def sketch(items: Column, cells: Column) -> Column:
-    """Three times cells cells of items, structs with key and sign."""
-    empty = cell(F.lit(0), F.lit(0).cast("long"), F.lit(0).cast("long"))
 
-    def one(at: Column) -> Column:
-        table, slot = F.floor(at / cells).cast("int"), (at % cells).cast("long")
-        mine = F.filter(items, lambda i: place(i["key"], table, cells.cast("long")) == slot)
-        return F.aggregate(mine, empty, lambda a, i: added(a, i["key"], i["sign"]))
+def merged(cells: Column) -> Column:
+    """Cells at the same place added up, those that come to nothing left out, in order of place."""
 
-    return F.transform(F.sequence(F.lit(0), cells * 3 - 1), one)
+    def runs(ordered: Column) -> Column:
+        size = F.size(ordered)
+        starts = F.filter(F.sequence(F.lit(0), size - 1), lambda i: (i == 0) | (F.get(ordered, i)["at"] != F.get(ordered, i - 1)["at"]))
 
+        def add(a: Column, c: Column) -> Column:
+            return cell(a["at"], a["n"] + c["n"], a["key"].bitwiseXOR(c["key"]), a["check"].bitwiseXOR(c["check"]))
 
-def peeled(cells: Column, width: Column, rounds: Column) -> Column:
-    """struct(keys, ok): the keys taken out and whether nothing is left."""
-    keys = F.array().cast("array<bigint>")
-    start = F.struct(cells.alias("cells"), keys.alias("keys"), F.lit(True).alias("going"))
+        def one(first: Column, end: Column) -> Column:
+            head = F.get(ordered, first)
+            return F.when(end - first == 1, head).otherwise(F.aggregate(F.slice(ordered, first + 2, end - first - 1), head, add))
 
-    def step(state: Column, _: Column) -> Column:
-        alone = F.filter(state["cells"], lambda c: (F.abs(c["count"]) == 1) & (c["check"] == check_hash(c["key"])))
-        pure = F.array_distinct(F.transform(alone, lambda c: F.struct(c["key"].alias("key"), c["count"].alias("sign"))))
+        added = let(starts, lambda s: F.transform(s, lambda first, j: one(first, F.coalesce(F.get(s, j + 1), size))))
+        return F.filter(added, lambda c: (c["n"] != 0) | (c["key"] != 0) | (c["check"] != 0))
 
-        def without(found: Column) -> Column:
-            def less(c: Column, at: Column) -> Column:
-                table, slot = F.floor(at / width).cast("int"), (at % width).cast("long")
-                mine = F.filter(found, lambda p: place(p["key"], table, width.cast("long")) == slot)
-                return F.aggregate(mine, c, lambda a, p: added(a, p["key"], -p["sign"]))
+    return let(F.sort_array(cells), lambda ordered: F.when(F.size(ordered) == 0, ordered).otherwise(runs(ordered)))
 
-            return F.struct(
-                F.when(F.size(found) > 0, F.transform(state["cells"], less)).otherwise(state["cells"]).alias("cells"),
-                F.concat(state["keys"], F.transform(found, lambda p: p["key"])).alias("keys"),
-                (F.size(found) > 0).alias("going"),
-            )
 
-        return F.when(state["going"], let(pure, without)).otherwise(state)
+def sketch(keys: Column, width: Column) -> Column:
+    return merged(entries(F.transform(keys, lambda k: F.struct(k.alias("key"), F.lit(1).alias("n"))), width))
 
-    def finish(state: Column) -> Column:
-        return F.struct(state["keys"].alias("keys"), F.forall(state["cells"], lambda c: (c["count"] == 0) & (c["key"] == 0)).alias("ok"))
 
-    return F.aggregate(F.sequence(F.lit(1), rounds), start, step, finish)
+def folded(cells: Column, width: int, smaller: int) -> Column:
+    """A sketch of ``width`` as one of ``smaller``, which divides it."""
+    at = lambda c: F.floor(c["at"] / width) * smaller + c["at"] % smaller
+    return merged(F.transform(cells, lambda c: cell(at(c), c["n"], c["key"], c["check"])))
 
 
-def block_difference(items: Column) -> Column:
-    """Keys in which the two sides of a block differ; sketches double until one can be peeled."""
-    none = F.struct(F.array().cast("array<bigint>").alias("keys"), F.lit(False).alias("ok"))
-    widths = F.array(*(F.lit(BLOCK_CELLS << i) for i in range(DOUBLINGS)))
+def subtracted(left: Column, right: Column) -> Column:
+    return merged(F.concat(left, F.transform(right, lambda c: cell(c["at"], -c["n"], c["key"], c["check"]))))
 
-    def attempt(state: Column, width: Column) -> Column:
-        return F.when(state["ok"], state).otherwise(peeled(sketch(items, width), width, F.size(items)))
 
-    return F.aggregate(widths, none, attempt, lambda s: F.when(s["ok"], s["keys"]).otherwise(F.raise_error(F.lit("no sketch size could be peeled")).cast("array<bigint>")))
+def peeled(cells: Column, width: Column) -> Column:
+    """struct(keys, ok): the keys taken out of a sketch and whether nothing is left."""
+    none = F.array().cast(CELLS)
+    start = F.struct(cells.alias("cells"), F.array().cast(NO_KEYS).alias("keys"), F.lit(0).alias("left"))
 
+    def step(state: Column, _: Column) -> Column:
+        alone = F.filter(state["cells"], lambda c: (F.abs(c["n"]) == 1) & (c["check"] == check_hash(c["key"])))
+        pure = F.array_distinct(F.transform(alone, lambda c: F.struct(c["key"].alias("key"), (-c["n"]).alias("n"))))
 
-def difference(left: Column, right: Column) -> Column:
-    """The keys that only one of two arrays of distinct keys holds, recovered by peeling."""
-    blocks = F.greatest(F.lit(1), F.floor((F.size(left) + F.size(right)) / BLOCK_KEYS).cast("int"))
+        def without(found: Column) -> Column:
+            # cells that can't be peeled are only counted: a state is copied in each round
+            stuck = F.size(found) == 0
+            left = F.when(stuck, none).otherwise(merged(F.concat(state["cells"], entries(found, width))))
+            return F.struct(left.alias("cells"), F.concat(state["keys"], F.transform(found, lambda p: p["key"])).alias("keys"), F.when(stuck, F.size(state["cells"])).otherwise(0).alias("left"))
 
-    def signed(keys: Column, sign: int) -> Column:
-        return F.transform(keys, lambda k: F.struct(F.pmod(F.xxhash64(k, F.lit("block")), blocks.cast("long")).alias("block"), k.alias("key"), F.lit(sign).alias("sign")))
+        return F.when(F.size(state["cells"]) > 0, let(pure, without)).otherwise(state)
 
-    def grouped(items: Column) -> Column:
-        places = F.sequence(F.lit(0), F.size(items) - 1)
-        starts = F.filter(places, lambda i: (i == 0) | (F.get(items, i)["block"] != F.get(items, i - 1)["block"]))
+    return F.aggregate(F.sequence(F.lit(1), F.lit(ROUNDS)), start, step, lambda s: F.struct(s["keys"].alias("keys"), ((s["left"] == 0) & (F.size(s["cells"]) == 0)).alias("ok")))
 
-        def cut(first: Column) -> Column:
-            return F.flatten(F.transform(first, lambda s, j: block_difference(F.slice(items, s + 1, F.coalesce(F.get(first, j + 1), F.size(items)) - s))))
 
-        return F.when(F.size(items) == 0, F.array().cast("array<bigint>")).otherwise(let(starts, cut))
+def versions(text: Column) -> Column:
+    """A struct of a text's keys, its sketch and its fingerprint."""
+    sketched = let(paragraph_keys(text), lambda keys: F.struct(keys.alias("keys"), sketch(keys, F.lit(GROWTH * WIDTH)).alias("large")))
+    return let(sketched, lambda v: F.struct(v["keys"].alias("keys"), v["large"].alias("large"), folded(v["large"], GROWTH * WIDTH, WIDTH).alias("print")))
+
+
+def difference(left: Column, right: Column) -> Column:
+    """The keys that only one of two versions holds, recovered by peeling."""
+    widths = F.array(*(F.lit(WIDTH * GROWTH**i) for i in range(1, RETRIES + 1)))
+
+    def retry(state: Column, width: Column) -> Column:
+        kept = width == WIDTH * GROWTH
+        again = lambda v: F.when(kept, v["large"]).otherwise(sketch(v["keys"], width))
+        return F.when(state["ok"], state).otherwise(peeled(subtracted(again(left), again(right)), width))
 
-    return let(F.array_sort(F.concat(signed(left, 1), signed(right, -1))), grouped)
+    first = peeled(subtracted(left["print"], right["print"]), F.lit(WIDTH))
+    failed = F.raise_error(F.lit("no sketch size could be peeled")).cast(NO_KEYS)
+    return F.aggregate(widths, first, retry, lambda s: F.when(s["ok"], s["keys"]).otherwise(failed))
 
 
 def likeness(left: Column, right: Column) -> Column:
     """Share of both sides' paragraphs that they have in common; 1 where neither has any."""
-    both = (F.size(left) + F.size(right)).cast("double")
+    both = (F.size(left["keys"]) + F.size(right["keys"])).cast("double")
     return F.when(both == 0, F.lit(1.0)).otherwise((both - F.size(difference(left, right))) / both)
 
 
-def fingerprint(keys: Column) -> Column:
-    """The cells of a small sketch of all keys, as text."""
-    items = F.transform(keys, lambda k: F.struct(k.alias("key"), F.lit(1).alias("sign")))
-    cells = let(items, lambda i: sketch(i, F.lit(PRINT_CELLS)))
-    return F.array_join(F.transform(cells, lambda c: F.concat_ws(".", c["count"].cast("string"), F.hex(c["key"]), F.hex(c["check"]))), ";")
+def printed(cells: Column) -> Column:
+    """A fingerprint's cells as text."""
+    return F.array_join(F.transform(cells, lambda c: F.concat_ws(".", c["at"].cast("string"), c["n"].cast("string"), F.hex(c["key"]), F.hex(c["check"]))), ";")
 
 
 def with_next(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -166,16 +178,14 @@ def edited_fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text"
         "doc_id",
         "n_chars",
         F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"),
-        paragraph_keys(F.col("text")).alias("own"),
-        paragraph_keys(F.col("edited")).alias("changed"),
-        paragraph_keys(F.col("next_text")).alias("following"),
+        *(versions(F.col(c)).alias(n) for n, c in (("own", "text"), ("changed", "edited"), ("after", "next_text"))),
     )
     return keyed.select(
         "doc_id",
         "n_chars",
         "edited_sha256",
-        fingerprint(F.col("own")).alias("fingerprint"),
-        fingerprint(F.col("changed")).alias("edited_fingerprint"),
+        printed(F.col("own.print")).alias("fingerprint"),
+        printed(F.col("changed.print")).alias("edited_fingerprint"),
         likeness(F.col("own"), F.col("changed")).alias("near_edited"),
-        likeness(F.col("own"), F.col("following")).alias("near_next"),
+        likeness(F.col("own"), F.col("after")).alias("near_next"),
     )

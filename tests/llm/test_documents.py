@@ -123,7 +123,15 @@ def test_prefixes_shorten_to_the_recall():
 
 
 def keys_of(text):
-    return set(re.findall(r"[^\n]{1,256}", text))
+    """Lines, cut after 64 characters behind a word on certain signs and its space, or after 256 characters."""
+    out = set()
+    for line in text.split("\n"):
+        while line:
+            ends = (i for i in range(66, min(256, len(line)) + 1) if line[i - 1] == " " and line[i - 2] in "dgkmpuwyDGKMPUWY.,;:!?")
+            end = next(ends, min(256, len(line)))
+            out.add(line[:end])
+            line = line[end:]
+    return out
 
 
 def test_sketches(spark, documents):
@@ -142,6 +150,10 @@ def test_sketches(spark, documents):
     for r in found:
         prints.setdefault(r.doc_id, set()).add(r.fingerprint)
     assert len(prints[1003]) == 1 and prints[1000] == prints[1001]
+    # an edited text's fingerprint is the one that the edited text has as a document
+    edits = [(i, t[: len(t) - len(t) // 2] + rows[(i + 1) % len(rows)][1][: len(t) // 2]) for i, (_, t) in enumerate(rows)]
+    again = {r.doc_id: r.fingerprint for r in sketches.edited_fingerprints(spark.createDataFrame(edits, "doc_id long, text string")).collect()}
+    assert Counter(again.values()) == Counter(r.edited_fingerprint for r in found)
 
 
 def test_sketch_too_small_is_made_larger(spark):
@@ -149,7 +161,12 @@ def test_sketch_too_small_is_made_larger(spark):
     from pyspark.sql import functions as F
 
     df = spark.createDataFrame([([i * 7919 + 1 for i in range(300)], [i * 7919 + 1 for i in range(150, 500)])], "a array<bigint>, b array<bigint>")
-    got = df.select(F.array_sort(sketches.difference(F.col("a"), F.col("b"))).alias("d")).first().d
+    small, large = F.lit(sketches.WIDTH), sketches.WIDTH * sketches.GROWTH
+    version = lambda c: F.struct(F.col(c).alias("keys"), sketches.sketch(F.col(c), F.lit(large)).alias("large"), sketches.sketch(F.col(c), small).alias("print"))
+    both = df.select(version("a").alias("a"), version("b").alias("b"))
+    assert both.select(sketches.folded(F.col("a.large"), large, sketches.WIDTH) == F.col("a.print")).first()[0]
+    assert not both.select(sketches.peeled(sketches.subtracted(F.col("a.large"), F.col("b.large")), F.lit(large)).ok).first()[0]
+    got = both.select(F.array_sort(sketches.difference(F.col("a"), F.col("b"))).alias("d")).first().d
     assert got == sorted({i * 7919 + 1 for i in range(150)} | {i * 7919 + 1 for i in range(300, 500)})
 
 
