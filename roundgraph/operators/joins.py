@@ -11,8 +11,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
-from ..functions.folds import assert_decomposable
-from ..plans.planner import choose_pull_plan
+from ..functions.folds import assert_decomposable, filtered
+from ..plans.planner import choose_pull_plan, uses_nodes
 from ..tables import column
 
 Expression = str | Column
@@ -54,7 +54,8 @@ def push_join(nodes: DataFrame, edges: DataFrame, on: str = "id1", select: Mappi
 
 def pull_join(nodes: DataFrame, edges: DataFrame, on: str = "id1", aggs: Mapping[str, Expression] | None = None, keep: tuple[str, ...] = (), edge_filter: Expression | None = None, having: Expression | None = None, count: Mapping[str, Expression] | None = None, plan: str = "auto") -> Joined:
     """(id, keep..., aggs...) of each node, folded over its edges at ``on``; nodes without edges stay, with the
-    fold of nothing. ``edge_filter`` drops edges before the fold, ``having`` nodes after it."""
+    fold of nothing. ``edge_filter`` drops edges before the fold, ``having`` nodes after it. All plans give the same
+    result; one that can't carry out a fold or filter raises ValueError."""
     aggs = dict(aggs or {})
     for fold in aggs.values():
         assert_decomposable(fold)
@@ -62,7 +63,7 @@ def pull_join(nodes: DataFrame, edges: DataFrame, on: str = "id1", aggs: Mapping
     if how == "tagged_scan":
         from .scan import tagged_pull
 
-        out = tagged_pull(nodes, edges, on, aggs, keep)
+        out = tagged_pull(nodes, edges, on, aggs, keep, edge_filter)
     else:
         out = {"eager": _eager, "join_fold": _join_fold, "union_tag": _union_tag}[how](nodes, edges, on, aggs, keep, edge_filter)
     if having is not None:
@@ -87,6 +88,22 @@ def _eager(nodes, edges, on, aggs, keep, edge_filter) -> DataFrame:
 
 
 def _join_fold(nodes, edges, on, aggs, keep, edge_filter) -> DataFrame:
+    """Each edge meets its node; the node's kept columns come through the fold, so nodes without edges alone are joined again."""
+    rows = nodes.alias("V").join(edges.alias("E").withColumn("__edge", F.lit(True)), F.col(f"E.{on}") == F.col("V.id"), "left")
+    there = F.col("__edge").isNotNull()
+    if edge_filter is not None:
+        there = there & F.coalesce(column(edge_filter), F.lit(False))
+    texts = all(isinstance(f, str) for f in aggs.values())
+    if not texts:
+        return _join_fold_columns(nodes, edges, on, aggs, keep, edge_filter)
+    rows = rows.withColumn("__there", there)
+    folds = [F.expr(filtered(f, "`__there`")).alias(n) for n, f in aggs.items()]
+    carried = [F.any_value(F.col(f"V.{c}")).alias(c) for c in keep]
+    return rows.groupBy(F.col("V.id").alias("id")).agg(*carried, *folds).select("id", *keep, *_zeros(aggs))
+
+
+def _join_fold_columns(nodes, edges, on, aggs, keep, edge_filter) -> DataFrame:
+    """The same for folds that are columns, which can't be given a filter: nodes without edges come in afterwards."""
     rows = edges.alias("E").join(nodes.alias("V"), F.col(f"E.{on}") == F.col("V.id"))
     if edge_filter is not None:
         rows = rows.where(column(edge_filter))
@@ -95,14 +112,18 @@ def _join_fold(nodes, edges, on, aggs, keep, edge_filter) -> DataFrame:
 
 
 def _union_tag(nodes, edges, on, aggs, keep, edge_filter) -> DataFrame:
-    """One exchange and no join: node rows without edge values and edge rows without node values meet by id."""
+    """One exchange and no join: node rows without edge values and edge rows without node values meet by id. Folds
+    pass node rows over."""
+    if any(not isinstance(f, str) or uses_nodes(f) for f in aggs.values()) or (edge_filter is not None and uses_nodes(edge_filter)):
+        raise ValueError("union_tag takes folds as text, and reads edge columns only")
     rows = edges.alias("E")
     if edge_filter is not None:
         rows = rows.where(column(edge_filter))
     values = [c for c in edges.columns if c != on]
     tagged = nodes.select("id", *(F.col(c).alias(f"v_{c}") for c in keep), *(F.lit(None).cast(edges.schema[c].dataType).alias(c) for c in values), F.lit(True).alias("is_node"))
-    sent = rows.select(F.col(on).alias("id"), *(F.lit(None).cast(nodes.schema[c].dataType).alias(f"v_{c}") for c in keep), *values, F.lit(False).alias("is_node"))
+    sent = rows.select(F.col(f"E.{on}").alias("id"), *(F.lit(None).cast(nodes.schema[c].dataType).alias(f"v_{c}") for c in keep), *(f"E.{c}" for c in values), F.lit(False).alias("is_node"))
     every = tagged.unionByName(sent).withColumnRenamed("id", "key").alias("E")
-    folds = [column(f if not isinstance(f, str) else f.replace(f"E.{on}", "E.key")).alias(n) for n, f in aggs.items()]
-    out = every.groupBy(F.col("E.key").alias("id")).agg(F.bool_or("is_node").alias("known"), *(F.max(f"v_{c}").alias(c) for c in keep), *folds)
-    return out.where("known").select("id", *keep, *_zeros(aggs))
+    folds = [F.expr(filtered(f.replace(f"E.{on}", "E.key"), "NOT E.is_node")).alias(n) for n, f in aggs.items()]
+    kept = [F.any_value(F.col(f"v_{c}"), F.lit(True)).alias(c) for c in keep]
+    out = every.groupBy(F.col("E.key").alias("id")).agg(F.bool_or("E.is_node").alias("__known"), *kept, *folds)
+    return out.where("__known").select("id", *keep, *_zeros(aggs))
