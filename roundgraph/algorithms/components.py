@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ..operators.joins import pull_join
 from ..plans.rounds import Meter, RoundRunner
 from ..tables import GraphTables, as_edges
+from .contraction import JUMPS, advance, contract, either_way, flattened, star_hooks
 from .hooking import hook
 from .stars import detect_stars, pointer_jump
 
@@ -36,28 +37,52 @@ def components(graph: GraphTables, label: str = "min", max_iters: int | None = N
     """(id, p) of every node, p naming its component: its smallest id, or with label="root" the tree's root.
 
     Each iteration hooks stars to smaller neighbouring parents, then the stars left to any neighbouring
-    tree, and halves the depth by a pointer jump; it ends when no pointer moves. Pruning drops edges inside one
-    tree, which can never join two trees; once none are left, only pointer jumps remain to be made.
+    tree, and halves the depth by a pointer jump; it ends when no pointer moves.
+
+    With prune_internal_edges, edges are kept between the parents of their ends, once each, and edges inside one
+    tree are dropped; both hooks then come from one fold of the edges, without a join before it. A few more pointer
+    jumps flatten the trees before the edges are moved. Once no edges are left, only jumps remain to be made. Without it the edges stay as
+    they are and each hook is a push and two pulls with tables written between.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2").where("id1 <> id2")
-    forest, _ = run.write(init_forest(GraphTables(graph.nodes.select("id"), edges)), "init", 3)
-    across = True
+    forest, _ = run.write(init_forest(GraphTables(graph.nodes.select("id"), edges)), "init")
+    settle = _contracting if prune_internal_edges else _printed
+    forest = settle(run, forest, edges, max_iters)
+    return min_label(forest) if label == "min" else forest
+
 
+def _printed(run: RoundRunner, forest: DataFrame, edges: DataFrame, max_iters: int | None) -> DataFrame:
     def iteration(i: int) -> bool:
-        nonlocal forest, edges, across
-        hooked = forest
-        if across:
-            first, _ = run.write(hook(detect_stars(forest), edges, True), "hook", 6)
-            hooked, _ = run.write(hook(detect_stars(first), edges, False), "hook_rest", 6)
-        forest, seen = run.write(pointer_jump(hooked), "jump", 1, {"moved": F.col("moved")})
+        nonlocal forest
+        first, _ = run.write(hook(detect_stars(forest), edges, True), "hook")
+        rest, _ = run.write(hook(detect_stars(first), edges, False), "hook_rest")
+        forest, seen = run.write(pointer_jump(rest), "jump", {"moved": F.col("moved")})
         forest = forest.select("id", "p")
-        if prune_internal_edges and seen["moved"] and across:
-            ends = edges.join(forest.select(F.col("id").alias("id1"), F.col("p").alias("a")), "id1")
-            ends = ends.join(forest.select(F.col("id").alias("id2"), F.col("p").alias("b")), "id2")
-            edges, left = run.write(ends.where("a <> b").select("id1", "id2"), "edges", 2)
-            across = left["rows"] > 0
         return seen["moved"] == 0
 
     run.until(iteration, max_iters)
-    return min_label(forest) if label == "min" else forest
+    return forest
+
+
+def _contracting(run: RoundRunner, forest: DataFrame, edges: DataFrame, max_iters: int | None) -> DataFrame:
+    forest = flattened(run, forest, JUMPS)
+    edges, left = run.write(contract(edges.where("id1 < id2"), forest), "edges")
+
+    def iteration(i: int) -> bool:
+        nonlocal forest, edges, left
+        if left["rows"]:
+            best = either_way(edges).groupBy("id").agg(F.min("other").alias("m"))
+            chased, hooks = star_hooks(forest, best)
+            stepped = advance(chased, hooks.select("id", F.col("m").alias("up")))
+        else:
+            stepped = pointer_jump(forest)
+        forest, seen = run.write(stepped, "jump", {"moved": F.col("moved")})
+        forest = forest.select("id", "p")
+        if left["rows"] and seen["moved"]:
+            forest = flattened(run, forest, JUMPS)
+            edges, left = run.write(contract(edges, forest), "edges")
+        return seen["moved"] == 0
+
+    run.until(iteration, max_iters)
+    return forest

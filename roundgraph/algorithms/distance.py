@@ -29,7 +29,7 @@ def bfs(graph: GraphTables, source: int | Iterable[int], max_depth: int | None =
         sent = push_join(active, edges, "id1", {"p": "V.d"}).df
         found = pull_join(state, sent, "id2", {"near": "min(E.p)"}, keep=("d",)).df
         fresh = found.select("id", F.coalesce("d", F.when(F.col("near").isNotNull(), F.lit(i))).cast("int").alias("d"))
-        state, seen = run.write(fresh, "level", 2, {"new": F.col("d") == i})
+        state, seen = run.write(fresh, "level", {"new": F.col("d") == i})
         return seen["new"] == 0
 
     if max_depth != 0:

@@ -9,8 +9,9 @@ from ..functions.ids import uniform
 from ..operators.joins import pull_join
 from ..plans.rounds import Meter, RoundRunner
 from ..tables import GraphTables, as_edges
+from .contraction import JUMPS, advance, contract, either_way, flattened, star_roots
 from .hooking import push_parent
-from .stars import detect_stars, pointer_jump
+from .stars import detect_stars, grandparents, pointer_jump
 
 
 def assign_weights(edges: DataFrame, dist: str = "uniform") -> DataFrame:
@@ -59,35 +60,60 @@ def spanning_forest(graph: GraphTables, weight: str = "w", prune_internal_edges:
     """(id1, id2, w), id1 < id2: the forest's edges, unique as the edge order is total.
 
     Every star hooks across its lightest leaving edge; two stars that chose the same edge make a two-cycle,
-    which the next iteration breaks. It ends when no pointer moved and the hooking before found no edge: only
-    the first test could otherwise come too early, while all trees are stars. With pruning it also ends when no
-    edge is left between two trees.
+    which is broken at once. With prune_internal_edges, edges stand between the parents of their ends, of those
+    between two parents only the lightest is kept and those inside a tree are dropped; a star's lightest edge is
+    then a fold of the edges alone. It ends when no edge is left. Without it the edges stay as they are; it ends
+    when no pointer moved and the hooking before found no edge: only the first test could otherwise come too early,
+    while all trees are stars.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2", F.col(weight).alias("w")).where("id1 <> id2")
-    first, seen = run.write(min_incident_edge(GraphTables(graph.nodes.select("id"), edges)), "lightest", 1, {"found": F.col("e").isNotNull()}, keep=True)
-    taken = first.where("e is not null").select(*flat())
-    run.append(taken, "taken")
+    nodes = graph.nodes.select("id")
+    return _contracting(run, nodes, edges) if prune_internal_edges else _printed(run, nodes, edges)
+
+
+def _contracting(run: RoundRunner, nodes: DataFrame, edges: DataFrame) -> DataFrame:
+    order = F.expr(edge_order("w", "id1", "id2"))
+    edges, left = run.write(edges.where("id1 < id2").groupBy("id1", "id2").agg(F.min(order).alias("e")), "edges")
+    forest, empty = nodes.select("id", F.col("id").alias("p")), None
+
+    def iteration(i: int) -> bool:
+        nonlocal forest, edges, left, empty
+        if not left["rows"]:
+            return True
+        best = either_way(edges, "e").groupBy("id").agg(F.min(F.struct("e", "other")).alias("b"))
+        chased = grandparents(forest)
+        own = best.join(star_roots(chased), "id").select("id", "b.e", F.col("b.other").alias("up"))
+        hooks, found = run.write(own, "hooks", keep=True)
+        if found["rows"]:
+            run.keep(hooks.select(*flat()), "taken")
+        mates = hooks.select(F.col("id").alias("up"), F.col("up").alias("mate"))
+        two_cycle = (F.col("mate") == F.col("id")) & (F.col("id") < F.col("up"))
+        broken = hooks.join(mates, "up", "left").where(~F.coalesce(two_cycle, F.lit(False))).select("id", "up")
+        forest, _ = run.write(advance(chased, broken).select("id", "p"), "jump")
+        forest = flattened(run, forest, JUMPS)
+        edges, left = run.write(contract(edges, forest, "e"), "edges")
+        return left["rows"] == 0
+
+    run.until(iteration)
+    return run.kept_rows("taken", "id1 long, id2 long, w double").distinct()
+
+
+def _printed(run: RoundRunner, nodes: DataFrame, edges: DataFrame) -> DataFrame:
+    first, seen = run.write(min_incident_edge(GraphTables(nodes, edges)), "lightest", {"found": F.col("e").isNotNull()}, keep=True)
+    run.keep(first.where("e is not null").select(*flat()), "taken")
     forest, hooked = first.select("id", "p"), seen["found"]
 
     def iteration(i: int) -> bool:
-        nonlocal forest, hooked, edges
-        jumped, counts = run.write(pointer_jump(break_two_cycles(forest)), "jump", 2, {"moved": F.col("moved")})
+        nonlocal forest, hooked
+        jumped, counts = run.write(pointer_jump(break_two_cycles(forest)), "jump", {"moved": F.col("moved")})
         if counts["moved"] == 0 and hooked == 0:
             return True
-        jumped = jumped.select("id", "p")
-        if prune_internal_edges and counts["moved"]:
-            ends = edges.join(jumped.select(F.col("id").alias("id1"), F.col("p").alias("a")), "id1")
-            ends = ends.join(jumped.select(F.col("id").alias("id2"), F.col("p").alias("b")), "id2")
-            edges, left = run.write(ends.where("a <> b").select("id1", "id2", "w"), "edges", 2)
-            if left["rows"] == 0:
-                return True
-        fresh, counts = run.write(hook_min_edge(detect_stars(jumped), edges), "hook", 6, {"hooked": F.col("e").isNotNull()})
+        fresh, counts = run.write(hook_min_edge(detect_stars(jumped.select("id", "p")), edges), "hook", {"hooked": F.col("e").isNotNull()}, keep=True)
         hooked = counts["hooked"]
-        if hooked:
-            run.append(fresh.where("e is not null").select(*flat()), "taken")
+        run.keep(fresh.where("e is not null").select(*flat()), "taken")
         forest = fresh.select("id", "p")
         return False
 
     run.until(iteration)
-    return run.appended("taken", taken.schema).distinct()
+    return run.kept_rows("taken", "id1 long, id2 long, w double").distinct()

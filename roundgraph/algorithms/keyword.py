@@ -25,11 +25,12 @@ def assign_keywords(nodes: DataFrame, vocabulary: Sequence[str], per_node: int =
     return nodes.withColumn("t", F.concat_ws(" ", *picks))
 
 
-def keyword_search(graph: GraphTables, keywords: Sequence[str], rmax: int = 3, text_col: str = "t", match: str = "token", meter: Meter | None = None) -> DataFrame:
+def keyword_search(graph: GraphTables, keywords: Sequence[str], rmax: int = 3, text_col: str = "t", match: str = "token", chain: int = 2, meter: Meter | None = None) -> DataFrame:
     """(id, p_1, d_1, ..., p_l, d_l): for each keyword the nearest node holding it, ties to the smaller id.
 
     Only nodes that reach all keywords are answers. A pair (d, p) travels as one bigint, d * 2^48 + p for ids
-    below 2^48, so that its minimum is a hash aggregate; larger ids travel as structs.
+    below 2^48, so that its minimum is a hash aggregate; larger ids travel as structs. The state is written every
+    ``chain`` levels.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2")
@@ -55,8 +56,8 @@ def keyword_search(graph: GraphTables, keywords: Sequence[str], rmax: int = 3, t
         sent = push_join(active.select("id", *(farther(n).alias(n) for n in names)), edges, "id1", {n: f"V.{n}" for n in names}).df
         found = pull_join(state, sent, "id2", {f"near_{n}": f"min(E.{n})" for n in names}, keep=tuple(names)).df
         state = found.select("id", *(F.least(n, f"near_{n}").alias(n) for n in names))
-        if i % 2 == 0 and i < rmax:
-            state, _ = run.write(state, "keywords", 4)
+        if i % chain == 0 and i < rmax:
+            state, _ = run.write(state, "keywords")
     answers = state.where(" and ".join(f"{n} is not null" for n in names))
     out = [F.col("id")]
     for i, n in enumerate(names, 1):

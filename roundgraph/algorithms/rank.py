@@ -9,16 +9,12 @@ from ..operators.joins import pull_join, push_join
 from ..plans.rounds import Meter, RoundRunner
 from ..tables import GraphTables
 
-#: Lazy iterations between two written states.
-CHAIN = 3
-
-
-def pagerank(graph: GraphTables, num_iters: int = 6, alpha: float = 0.15, tol: float | None = None, redistribute_dangling: bool = False, meter: Meter | None = None) -> DataFrame:
+def pagerank(graph: GraphTables, num_iters: int = 6, alpha: float = 0.15, tol: float | None = None, redistribute_dangling: bool = False, chain: int = 3, meter: Meter | None = None) -> DataFrame:
     """(id, r): r = alpha / N + (1 - alpha) * sum of r / out-degree over the in-links.
 
     Without in-links a node has the teleport share alone. The rank of a node without out-links goes nowhere,
     as in the plain formula, unless redistribute_dangling deals it out evenly. tol stops early once the ranks
-    move by less in total.
+    move by less in total. The state is written every ``chain`` iterations.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2")
@@ -37,12 +33,11 @@ def pagerank(graph: GraphTables, num_iters: int = 6, alpha: float = 0.15, tol: f
             lost = state.where("out_deg = 0").agg(F.coalesce(F.sum("r"), F.lit(0.0)).alias("lost")).first().lost
             share = F.lit(alpha / n + (1 - alpha) * lost / n)
         fresh = fresh.select("id", "out_deg", (share + (1 - alpha) * F.coalesce("s", F.lit(0.0))).alias("r"), F.col("r").alias("before"))
-        if tol is not None or redistribute_dangling or (i % CHAIN == 0 and i < num_iters):
-            state, _ = run.write(fresh, "rank", 2)
+        if tol is not None or redistribute_dangling or (i % chain == 0 and i < num_iters):
+            state, _ = run.write(fresh, "rank")
             moved = state.agg(F.sum(F.abs(F.col("r") - F.col("before"))).alias("d")).first().d if tol is not None else None
             if moved is not None and moved < tol:
                 break
         else:
-            run.meter.add("rank", 2, 0, 0.0)
             state = fresh
     return state.select("id", "r")

@@ -34,7 +34,7 @@ def hash_to_min(graph: GraphTables, max_iters: int = 60, memory_budget_rows: int
         least = state.groupBy("v").agg(F.min("u").alias("m"))
         sent = state.join(least, "v")
         pairs = sent.select(F.col("m").alias("v"), "u").union(sent.select(F.col("u").alias("v"), F.col("m").alias("u")))
-        fresh, seen = run.write(pairs.distinct(), "sets", 2)
+        fresh, seen = run.write(pairs.distinct(), "sets")
         if memory_budget_rows is not None and seen["rows"] > memory_budget_rows:
             raise BudgetExceeded(f"hash to min: {seen['rows']} pairs in round {i}")
         now = (seen["rows"], fresh.agg(F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()[0])
@@ -47,33 +47,33 @@ def hash_to_min(graph: GraphTables, max_iters: int = 60, memory_budget_rows: int
 
 
 def hash_greater_to_min(graph: GraphTables, max_iters: int = 60, memory_budget_rows: int | None = None, meter: Meter | None = None) -> DataFrame:
-    """(id, p): two rounds in which every node learns the smallest label around it, then one in which it sends
-    the members of its set that are greater than itself, and itself, to the set's minimum.
+    """(id, p): sets start as the node alone. In two rounds every node adds the minima of its neighbours' sets; in a
+    third one it sends its members that are greater than itself, and itself, to its set's minimum, and the minimum
+    to each of them.
 
     A node's whole set is held at once, which is what takes its memory: memory_budget_rows bounds it.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
-    state, _ = run.write(_pairs(graph), "sets")
+    edges = graph.edges.select("id1", "id2")
+    state, _ = run.write(graph.nodes.select(F.col("id").alias("v"), F.col("id").alias("u")), "sets")
     mark = None
 
     def iteration(i: int) -> bool:
         nonlocal state, mark
         for _ in range(2):
             least = state.groupBy("v").agg(F.min("u").alias("m"))
-            sent = state.join(least, "v")
-            state, _ = run.write(state.union(sent.select(F.col("u").alias("v"), F.col("m").alias("u"))).distinct(), "labels")
+            heard = edges.join(least, edges["id1"] == least["v"]).select(F.col("id2").alias("v"), F.col("m").alias("u"))
+            state, _ = run.write(state.union(heard).distinct(), "sets")
         least = state.groupBy("v").agg(F.min("u").alias("m"))
-        sent = state.join(least, "v")
-        greater = sent.where("u > v").select(F.col("m").alias("v"), "u").union(sent.select(F.col("m").alias("v"), F.col("v").alias("u")))
-        back = least.select("v", F.col("m").alias("u"))
-        fresh, seen = run.write(greater.union(back).union(graph.nodes.select("id", "id")).distinct(), "sets")
-        largest = _largest_set(fresh)
+        greater = state.join(least, "v").where("u >= v")
+        sent = greater.select(F.col("m").alias("v"), "u").union(greater.select(F.col("u").alias("v"), F.col("m").alias("u")))
+        state, seen = run.write(sent.distinct(), "sets")
+        largest = _largest_set(state)
         run.meter.max_group_rows = max(run.meter.max_group_rows, largest)
         if memory_budget_rows is not None and largest > memory_budget_rows:
-            raise BudgetExceeded(f"hash greater to min: a set of {largest} nodes in round {i}")
-        now = (seen["rows"], fresh.agg(F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()[0])
-        state, done = fresh, now == mark
-        mark = now
+            raise BudgetExceeded(f"hash greater to min: a set of {largest} nodes in iteration {i}")
+        now = (seen["rows"], state.agg(F.sum(F.xxhash64("v", "u").cast("decimal(38,0)"))).first()[0])
+        done, mark = now == mark, now
         return done
 
     run.until(iteration, max_iters)
@@ -91,7 +91,7 @@ def two_hop_squaring(graph: GraphTables, guard_pairs: int | None = 200_000, mete
             if weight > guard_pairs:
                 raise BudgetExceeded(f"two hops: {weight} pairs")
         right = state.select(F.col("v").alias("u"), F.col("u").alias("t"))
-        fresh, now = run.write(state.join(right, "u").select("v", F.col("t").alias("u")).distinct(), "pairs", 2)
+        fresh, now = run.write(state.join(right, "u").select("v", F.col("t").alias("u")).distinct(), "pairs")
         state = fresh
         if now["rows"] == seen["rows"]:
             return state.groupBy(F.col("v").alias("id")).agg(F.min("u").alias("p"))
@@ -109,7 +109,7 @@ def label_propagation(graph: GraphTables, max_iters: int | None = None, meter: M
         sent = push_join(state, edges, "id1", {"q": "V.p"}).df
         found = pull_join(state, sent, "id2", {"m": "min(E.q)"}, keep=("p",)).df
         fresh = found.select("id", F.least("p", "m").alias("p"), (F.col("m") < F.col("p")).alias("moved"))
-        state, seen = run.write(fresh, "labels", 2, {"moved": F.col("moved")})
+        state, seen = run.write(fresh, "labels", {"moved": F.col("moved")})
         state = state.select("id", "p")
         return seen["moved"] == 0
 

@@ -59,8 +59,10 @@ def graph_stats(graph: GraphTables, diameter: bool = False) -> DataFrame:
         return stats
     from ..algorithms.distance import bfs
 
-    far = graph.edges.agg(F.min("id1")).first()[0]
-    for _ in range(2):
-        last = bfs(graph, far).where("d is not null").orderBy(F.desc("d"), "id").first()
-        far = last.id
-    return stats.withColumn("diameter", F.lit(last.d))
+    # the sweeps begin at a node of the largest degree; a graph without edges has diameter 0
+    far, reached = degrees(graph).orderBy(F.desc("degree"), "id").first(), 0
+    if far is not None and far.degree:
+        for _ in range(2):
+            far = bfs(graph, far.id).where("d is not null").orderBy(F.desc("d"), "id").first()
+        reached = far.d
+    return stats.withColumn("diameter", F.lit(reached))

@@ -74,10 +74,10 @@ def test_components_special_cases(make):
 def test_components_rounds_are_logarithmic(make):
     order = list(range(300))
     random.Random(5).shuffle(order)
-    meter = Meter()
-    found = labels(components(make(order, list(zip(order, order[1:]))), meter=meter))
-    assert set(found.values()) == {0} and meter.iterations <= 2 * 9 + 4
-    assert meter.max_group_rows == 1
+    for pruned in (True, False):
+        meter = Meter()
+        found = labels(components(make(order, list(zip(order, order[1:]))), prune_internal_edges=pruned, meter=meter))
+        assert set(found.values()) == {0} and meter.iterations <= 2 * 9 + 4
 
 
 def test_roots_may_lie_above(make):
@@ -187,8 +187,8 @@ def test_plans_agree(make):
     nodes, edges = random_union(9, 30)
     g = make(nodes, edges)
     aggs = {"lo": "min(E.id2)", "n": "count(*)"}
-    results = [sorted(map(str, pull_join(g.nodes, g.edges, "id1", aggs, plan=p).df.collect())) for p in ("eager", "join_fold", "tagged_scan")]
-    assert results[0] == results[1] == results[2]
+    results = [sorted(map(str, pull_join(g.nodes, g.edges, "id1", aggs, plan=p).df.collect())) for p in ("eager", "join_fold", "union_tag", "tagged_scan")]
+    assert results[0] == results[1] == results[2] == results[3]
 
 
 def test_folds_split(spark):
@@ -219,10 +219,11 @@ def test_hub(spark):
 def test_cost_classes(make):
     budget = classes.class_budget(1000, 5000, 0.5, 10)
     assert budget["minimal"] == (600.0, 6000.0, 1.0) and budget["scalable"][:2] == (1.0, 6000.0)
-    meter = Meter()
+    meter = Meter(measure=True)
     g = make(range(40), [(i, i + 1) for i in range(39)])
     components(g, meter=meter).count()
-    assert all(classes.check_run(meter, 40, 78, 13).values())
+    assert all(classes.check_run(meter, 40, 78).values())
+    assert classes.check_run(Meter(), 40, 78)["traffic"] is None
     assert classes.speedup_curve({4: 8.0, 8: 4.0}) == {4: 1.0, 8: 2.0} and classes.scale_curve({20: 2.0, 40: 5.0}) == {20: 1.0, 40: 2.5}
 
 

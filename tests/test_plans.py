@@ -55,4 +55,4 @@ def test_written_rounds_end_lineage(spark):
         df, seen = run.write(df.withColumn("id", F.col("id") + 1), "step", counters={"even": F.col("id") % 2 == 0})
         assert seen == {"rows": 100, "even": 50}
     assert plan_of(df).count("Scan parquet") == 1 and plan_of(df).count("Project") == 0
-    assert run.meter.rounds == 6
+    assert len(run.meter.steps) == 6 and run.meter.disk_rows == 600
