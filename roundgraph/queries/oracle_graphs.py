@@ -131,3 +131,14 @@ def forest(name: str, weight: str | None = None, squarings: int = 7) -> str:
     for i in range(squarings):
         ctes.append(f"m{i + 1} AS MATERIALIZED (SELECT x.a, y.b, min(greatest(x.r, y.r)) AS r FROM m{i} x JOIN m{i} y ON x.b = y.a GROUP BY x.a, y.b)")
     return f"WITH {', '.join(ctes)} SELECT g.id1, g.id2, g.w FROM g JOIN m{squarings} m ON m.a = g.id1 AND m.b = g.id2 AND m.r = g.r"
+
+
+def forest_weight(name: str, most: int, weight: str | None = None, percent: int = 100) -> str:
+    """Edges and weight of the forest for weights 1, 2, ..., most: with c(t) components by the edges up to weight t,
+    the forest has c(t - 1) - c(t) edges of weight t. Labels spread until none changes, for all t at once."""
+    w = weight or "w"
+    return f"""WITH RECURSIVE {graph(name, percent)}, g AS MATERIALIZED (SELECT id1, id2, {w} AS w FROM e),
+      l(t, id, p) USING KEY (t, id) AS (SELECT t, id, id FROM n, (SELECT unnest(range(0, {most} + 1)) AS t) UNION
+        SELECT x.t, g.id2, min(x.p) FROM l x JOIN g ON g.id1 = x.id AND g.w <= x.t JOIN recurring.l y ON y.t = x.t AND y.id = g.id2 WHERE x.p < y.p GROUP BY x.t, g.id2),
+      c AS (SELECT t, count(DISTINCT p) AS c FROM l GROUP BY t), d AS (SELECT t, lag(c) OVER (ORDER BY t) - c AS edges FROM c)
+      SELECT CAST(sum(edges) AS BIGINT) AS edges, CAST(sum(edges * t) AS DOUBLE) AS weight FROM d"""
