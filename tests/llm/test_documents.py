@@ -123,11 +123,11 @@ def test_prefixes_shorten_to_the_recall():
 
 
 def keys_of(text):
-    """Lines, cut after 64 characters behind a word on certain signs and its space, or after 256 characters."""
+    """Lines, cut after 96 characters behind a word on certain signs and its space, or after 256 characters."""
     out = set()
     for line in text.split("\n"):
         while line:
-            ends = (i for i in range(66, min(256, len(line)) + 1) if line[i - 1] == " " and line[i - 2] in "dgkmpuwyDGKMPUWY.,;:!?")
+            ends = (i for i in range(98, min(256, len(line)) + 1) if line[i - 1] == " " and line[i - 2] in "dgkmpuwyDGKMPUWY.,;:!?")
             end = next(ends, min(256, len(line)))
             out.add(line[:end])
             line = line[end:]
