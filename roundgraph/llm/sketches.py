@@ -26,14 +26,14 @@ from pyspark.sql import functions as F
 
 from .common import bucket_of, id_bounds
 
-LEAST, PIECE = 64, 256
+LEAST, PIECE = 96, 256
 #: Letters and marks that a cut comes behind when they end a word, as they do about a third of words.
 ENDINGS = "dgkmpuwyDGKMPUWY.,;:!?"
 PARAGRAPH = rf"[^\n]{{{LEAST},{PIECE - 2}}}?[{ENDINGS}] |[^\n]{{1,{PIECE}}}"
 #: Cells in each of a fingerprint's three tables, how much larger a sketch is made, and how often at most.
-WIDTH, GROWTH, RETRIES = 4, 8, 8
+WIDTH, GROWTH, RETRIES = 4, 64, 4
 #: Rounds of peeling before a sketch counts as too small.
-ROUNDS = 32
+ROUNDS = 12
 LAST_ID = -(1 << 63)
 NO_KEYS = "array<bigint>"
 CELLS = "array<struct<at: int, n: int, key: bigint, check: bigint>>"
@@ -56,14 +56,14 @@ def cell(at: Column, n: Column, key: Column, check: Column) -> Column:
     return F.struct(at.cast("int").alias("at"), n.cast("int").alias("n"), key.alias("key"), check.alias("check"))
 
 
-def entries(keys: Column, width: Column) -> Column:
-    """The three cells that each of the (key, n) structs alone would fill."""
+def entries(keys: Column, n: int, width: Column) -> Column:
+    """The three cells that each of the keys alone would fill, n times."""
 
     def three(k: Column) -> Column:
         def at(table: int) -> Column:
-            return F.lit(table) * width + F.pmod(F.call_function("shiftrightunsigned", k["key"], F.lit(17 * table)), width.cast("long"))
+            return F.lit(table) * width + F.pmod(F.call_function("shiftrightunsigned", k, F.lit(17 * table)), width.cast("long"))
 
-        return let(check_hash(k["key"]), lambda check: F.array(*(cell(at(t), k["n"], k["key"], check) for t in range(3))))
+        return let(check_hash(k), lambda check: F.array(*(cell(at(t), F.lit(n), k, check) for t in range(3))))
 
     return F.flatten(F.transform(keys, three))
 
@@ -89,7 +89,7 @@ def merged(cells: Column) -> Column:
 
 
 def sketch(keys: Column, width: Column) -> Column:
-    return merged(entries(F.transform(keys, lambda k: F.struct(k.alias("key"), F.lit(1).alias("n"))), width))
+    return merged(entries(keys, 1, width))
 
 
 def folded(cells: Column, width: int, smaller: int) -> Column:
@@ -108,14 +108,18 @@ def peeled(cells: Column, width: Column) -> Column:
     start = F.struct(cells.alias("cells"), F.array().cast(NO_KEYS).alias("keys"), F.lit(0).alias("left"))
 
     def step(state: Column, _: Column) -> Column:
-        alone = F.filter(state["cells"], lambda c: (F.abs(c["n"]) == 1) & (c["check"] == check_hash(c["key"])))
-        pure = F.array_distinct(F.transform(alone, lambda c: F.struct(c["key"].alias("key"), (-c["n"]).alias("n"))))
+        def alone(n: int) -> Column:
+            # distinct numbers are found by hash; a key is alone with one sign only
+            cells = F.filter(state["cells"], lambda c: (c["n"] == n) & (c["check"] == check_hash(c["key"])))
+            return F.array_distinct(F.transform(cells, lambda c: c["key"]))
+
+        pure = F.struct(alone(1).alias("left"), alone(-1).alias("right"))
 
         def without(found: Column) -> Column:
             # cells that can't be peeled are only counted: a state is copied in each round
-            stuck = F.size(found) == 0
-            left = F.when(stuck, none).otherwise(merged(F.concat(state["cells"], entries(found, width))))
-            return F.struct(left.alias("cells"), F.concat(state["keys"], F.transform(found, lambda p: p["key"])).alias("keys"), F.when(stuck, F.size(state["cells"])).otherwise(0).alias("left"))
+            stuck = F.size(found["left"]) + F.size(found["right"]) == 0
+            less = merged(F.concat(state["cells"], entries(found["left"], -1, width), entries(found["right"], 1, width)))
+            return F.struct(F.when(stuck, none).otherwise(less).alias("cells"), F.concat(state["keys"], found["left"], found["right"]).alias("keys"), F.when(stuck, F.size(state["cells"])).otherwise(0).alias("left"))
 
         return F.when(F.size(state["cells"]) > 0, let(pure, without)).otherwise(state)
 
