@@ -21,17 +21,18 @@ DOMAIN = re.compile(rb"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 DOTTED = re.compile(rb"[0-9]++(?:\.[0-9]++)*+")
 DIGITS = re.compile(rb"[0-9](?:[\x20-]?[0-9])++")
 PHONE = re.compile(rb"\+[0-9][\x20().0-9-]+[0-9]")
-IBAN = re.compile(rb"[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?")
-SSN = re.compile(rb"[0-9]{3}-[0-9]{2}-[0-9]{4}")
+IBAN = re.compile(rb"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?")
+SSN = re.compile(rb"(?<![A-Za-z0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![A-Za-z0-9-])")
 #: Words that make a kind likelier when they stand shortly before a span.
-CONTEXT = {
-    "email": (b"mail", b"contact", b"write"),
-    "ip": (b"ip", b"host", b"address", b"server"),
-    "card": (b"card", b"visa", b"credit", b"payment"),
-    "phone": (b"phone", b"call", b"tel", b"mobile"),
-    "iban": (b"iban", b"account", b"bank"),
-    "ssn": (b"ssn", b"social", b"security"),
+CONTEXT_WORDS = {
+    "email": "mail email contact write",
+    "ip": "ip host address server",
+    "card": "card visa credit payment",
+    "phone": "phone call tel telephone mobile",
+    "iban": "iban account bank",
+    "ssn": "ssn social security",
 }
+CONTEXT = {k: re.compile(rb"(?<![a-z0-9])(?:" + v.replace(" ", "|").encode() + rb")(?![a-z0-9])") for k, v in CONTEXT_WORDS.items()}
 BEFORE = 48
 #: Score of a span by its pattern alone; a passed checksum and a context word add to it.
 PATTERN = {"email": 0.7, "ip": 0.6, "card": 0.4, "phone": 0.5, "iban": 0.4, "ssn": 0.2}
@@ -82,6 +83,25 @@ def addresses(text: bytes) -> list[tuple[int, int]]:
     return found
 
 
+def ibans(text: bytes) -> list[tuple[int, int]]:
+    """From each place where a number may begin, the longest run that ends with a word and passes mod 97: a word
+    that follows a number in capitals isn't part of it."""
+    found, floor = [], 0
+    for m in IBAN.finditer(text):
+        if m.start() < floor:
+            continue
+        for end in range(m.end(), m.start() + 14, -1):
+            after = text[end : end + 1]
+            if after.isalnum() or text[end - 1 : end] == b" ":
+                continue
+            compact = text[m.start() : end].replace(b" ", b"")
+            if 15 <= len(compact) <= 34 and mod97(compact):
+                found.append((m.start(), end))
+                floor = end
+                break
+    return found
+
+
 def scan_text(text: bytes | None) -> list[tuple[int, int, int, float]]:
     """Spans (start byte, rank of the kind, end byte, score), sorted."""
     if not text:
@@ -98,16 +118,13 @@ def scan_text(text: bytes | None) -> list[tuple[int, int, int, float]]:
     for m in PHONE.finditer(text) if b"+" in text else ():
         if 9 <= sum(48 <= c <= 57 for c in m[0]) <= 15:
             spans[m.start(), 3, m.end()] = False
-    for m in IBAN.finditer(text):
-        compact = m[0].replace(b" ", b"")
-        if 15 <= len(compact) <= 34 and mod97(compact):
-            spans[m.start(), 4, m.end()] = True
+    for a, b in ibans(text):
+        spans[a, 4, b] = True
     for m in SSN.finditer(text):
         spans[m.start(), 5, m.end()] = False
-    out = []
+    out, low = [], text.lower() if spans else b""
     for (a, k, b), confirmed in sorted(spans.items()):
-        before = text[max(0, a - BEFORE) : a].lower()
-        near = any(w in before for w in CONTEXT[KINDS[k]])
+        near = CONTEXT[KINDS[k]].search(low, max(0, a - BEFORE), a) is not None
         score = min(1.0, PATTERN[KINDS[k]] + CHECKSUM * confirmed + NEARBY * near)
         if score >= LEAST:
             out.append((a, k, b, round(score, 4)))

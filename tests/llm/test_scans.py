@@ -121,6 +121,64 @@ def test_guess_cost():
     assert best <= cost("dragon") + cost("qwert2001xx") + 1e-9
 
 
+def exhaustive(value, ranks):
+    """The cheapest of all segmentations, each segment priced on its own."""
+    from functools import lru_cache
+    from math import log10
+
+    low = value.lower()
+    digit = lambda c: 1.0 if c.isdigit() else log10(26) if c.isalpha() else log10(33)
+
+    def prices(a, b):
+        s, v = low[a:b], value[a:b]
+        if len(s) >= 3:
+            plain = s.translate(str.maketrans("@4301$5!7", "aaeoissit"))
+            case = 0.0 if v.islower() or v.isdigit() else log10(2)
+            if s in ranks:
+                yield ranks[s] + case
+            elif plain in ranks:
+                yield ranks[plain] + 2 * log10(2) + case
+            for p in (1, 2, 3, 4):
+                times = len(s) / p
+                if times >= (3 if p == 1 else 2) and all(s[i] == s[i - p] for i in range(p, len(s))):
+                    yield sum(map(digit, v[:p])) + log10(times)
+        if len(s) >= 4 and all(any(x in w or x in w[::-1] for w in secrets.WALKS) for x in (s[i : i + 2] for i in range(len(s) - 1))):
+            yield log10(47 * 4) + log10(len(s))
+        for form in secrets.DATES:
+            if form.fullmatch(low, a, b):
+                yield log10(120) + (log10(365) if b - a > 4 else 0)
+
+    @lru_cache(None)
+    def best(at, brute):
+        if at == len(value):
+            return 0.0
+        found = (0 if brute else 0.3) + digit(value[at]) + best(at + 1, True)
+        for end in range(at + 1, len(value) + 1):
+            for price in prices(at, end):
+                found = min(found, 0.3 + price + best(end, False))
+        return found
+
+    return best(0, False)
+
+
+def test_guess_cost_is_the_least_of_all_segmentations():
+    rng, ranks = random.Random(9), secrets.word_ranks(None)
+    pieces = ["dragon", "abcdef", "qwerty", "1999", "20240131", "31-12-2020", "aaa", "xyxyxy", "zz", "7", "P4ssw0rd", "-", "_k", "Monkey", "fedcba", "abab"]
+    for _ in range(300):
+        value = "".join(rng.choice(pieces) for _ in range(rng.randint(1, 4)))[:24]
+        assert secrets.guess_cost(value, ranks)[0] == pytest.approx(exhaustive(value, ranks)), value
+    assert secrets.guess_cost("abcdefdragon", ranks)[0] < 6
+
+
+def test_ordinary_words_are_no_secrets():
+    from roundgraph.llm.tokens import vocabulary_path
+
+    ranks = secrets.word_ranks(vocabulary_path())
+    spans = lambda text: [s for s in secrets.scan_text(text, ranks=ranks)[0] if s[1] == 3]
+    assert not spans(b"password: university, passphrase: international and secret=neighborhood")
+    assert spans(b"password: x9Qv-27TzLm0, or so")
+
+
 def test_guess_spans(spark):
     r = {x.doc_id: x for x in secrets.scan_secrets(spark.createDataFrame(PLANTED, "doc_id long, text string")).collect()}
     strong = [s for s in r[106].spans.split(",") if s.startswith("guess")]
@@ -148,6 +206,10 @@ def test_pii_checksums_and_context():
     assert [pii.KINDS[k] for _, k, _, _ in spans] == ["iban", "ssn", "ssn"] or [pii.KINDS[k] for _, k, _, _ in spans] == ["iban", "ssn"]
     assert spans[0][3] > 0.9
     assert pii.mod97(b"GB82WEST12345698765432") and not pii.mod97(b"GB82WEST12345698765431")
+    assert [(a, b) for a, _, b, _ in pii.scan_text(b"DE89370400440532013001 GB82 WEST 1234 5698 7654 32 CALLED xDE89370400440532013000 DE89370400440532013000")] == [(23, 50), (82, 104)]
+    assert pii.scan_text(b"ssn 123-45-6789, 9123-45-6789, 123-45-6789-1") and len(pii.scan_text(b"ssn 123-45-6789, 9123-45-6789, 123-45-6789-1")) == 1
+    # context words are words: neither in "ship" nor cut out of it by the window
+    assert pii.scan_text(b"ship 10.0.0.1")[0][3] == pii.scan_text(b"sh" + b"ip " + b"-" * 44 + b" 10.0.0.1")[0][3] < pii.scan_text(b"ip 10.0.0.1")[0][3]
     near = pii.scan_text(b"call me: +1 (706) 555-3138")[0][3]
     assert near > pii.scan_text(b"xxxx xxx +1 (706) 555-3138")[0][3]
 
