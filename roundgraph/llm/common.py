@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import re
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -35,9 +36,12 @@ def words(text: bytes | None) -> list[bytes]:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder name below the cluster's shared checkpoint folder; a temporary one only where none is set."""
+    """A new folder name below the cluster's shared checkpoint folder. Where none is set, local mode gets a temporary
+    one and a cluster, whose machines wouldn't see each other's, an error."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
         base = f"file://{tempfile.mkdtemp(prefix='roundgraph-')}"
         spark.sparkContext.setCheckpointDir(base)
     path = f"{base.rstrip('/')}/llm-{uuid.uuid4().hex}"

@@ -187,7 +187,8 @@ def place_pieces(table: DataFrame, capacity: int = CAPACITY) -> DataFrame:
 
     kept = [c for c in table.columns if c not in ("shard", "rank")]
     return (
-        table.join(bases.select("shard", "length", "base"), ["shard", "length"])
+        # counts grow with the shards: Spark is asked to merge, not to send them to every task
+        table.join(bases.select("shard", "length", "base").hint("merge"), ["shard", "length"])
         .withColumn("at", place("length", F.col("base") + F.col("rank")))
         .select(*kept, "at.sequence_id", "at.offset")
     )

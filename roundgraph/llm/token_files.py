@@ -33,9 +33,9 @@ from .tokens import TEXT_ROWS, encoder, vocabulary_path
 
 MAGIC = b"RGTB"
 END_ID = 1
-#: Documents whose ids train the dictionary at most, the characters taken of each, and the dictionary's size.
-#: A larger sample makes frames a little smaller; it changes no result.
-SAMPLE_DOCS, SAMPLE_CHARS, DICTIONARY_BYTES = 1500, 1024, 32_768
+#: Documents whose ids train the dictionary, the bytes of the longest text among them, and the dictionary's size.
+#: The sample makes frames a little smaller or larger; it changes no result.
+SAMPLE_DOCS, SAMPLE_BYTES, DICTIONARY_BYTES = 1000, 65_536, 32_768
 BLOCK_BYTES = 4 << 20
 #: Documents of a part, a run of doc_ids whose first id's place is counted before the files are written.
 PART_ROWS = 1024
@@ -117,11 +117,17 @@ def write_token_files(
 
     The texts are encoded and compressed where they are read; only frames are sorted by doc_id. Parts of
     neighbouring doc_ids (8,192 at most) are counted first, so that every start is known when blocks are made.
+    The dictionary is trained on whole texts, those whose digests are among the lowest share of all digests that
+    holds SAMPLE_DOCS documents; equal texts count once, and texts over SAMPLE_BYTES don't serve.
     """
     spark = docs.sparkSession
     vocabulary = vocabulary or vocabulary_path()
     tail = np.array([end_id], "<u4").tobytes()
-    sample = docs.select(F.substring(text, 1, SAMPLE_CHARS).cast("binary").alias(text)).where(F.col(text).isNotNull()).limit(SAMPLE_DOCS)
+    body = F.col(text).cast("binary")
+    share = min(1.0, SAMPLE_DOCS / max(1, docs.count()))
+    cut = min((1 << 63) - 1, -(1 << 63) + int(share * 2.0**64))
+    low = docs.select(F.xxhash64(body).alias("digest"), body.alias(text)).where((F.col("digest") <= F.lit(cut)) & F.octet_length(text).between(1, SAMPLE_BYTES))
+    sample = low.groupBy("digest").agg(F.min(text).alias(text)).orderBy("digest").limit(SAMPLE_DOCS).select(text)
 
     def sample_ids():
         ids = encoder(vocabulary).ids
