@@ -1,6 +1,7 @@
-"""Text form: SELECT ... FROM nodes PUSH JOIN edges ON V.id = E.id1 [WHERE ...] [COUNT cond AS name], and PULL JOIN.
+"""Text form: SELECT ... FROM nodes PUSH|PULL JOIN edges ON V.id = E.id1 [AND ...] [WHERE ...] [COUNT ... AS n, ...].
 
-The clauses are cut out here; every expression in them is parsed by Spark.
+What follows AND chooses edges before they are sent or folded; WHERE chooses rows of the result, which are edges
+after a push and nodes after a pull. The clauses are cut out here; every expression in them is parsed by Spark.
 """
 
 from __future__ import annotations
@@ -13,7 +14,7 @@ from .joins import Joined, pull_join, push_join
 
 SHAPE = re.compile(
     r"\s*SELECT\s+(?P<select>.+?)\s+FROM\s+(?P<nodes>\w+)(?:\s+V)?\s+(?P<kind>PUSH|PULL)\s+JOIN\s+(?P<edges>\w+)(?:\s+E)?"
-    r"\s+ON\s+V\.id\s*=\s*E\.(?P<end>id[12])(?:\s+WHERE\s+(?P<where>.+?))?(?:\s+COUNT\s+(?P<count>.+?)\s+AS\s+(?P<name>\w+))?\s*;?\s*",
+    r"\s+ON\s+V\.id\s*=\s*E\.(?P<end>id[12])(?:\s+AND\s+(?P<on>.+?))?(?:\s+WHERE\s+(?P<where>.+?))?(?:\s+COUNT\s+(?P<count>.+?))?\s*;?\s*",
     re.I | re.S,
 )
 
@@ -37,7 +38,7 @@ def _items(text: str) -> list[str]:
 def graph_sql(text: str, **tables: DataFrame) -> Joined:
     match = SHAPE.fullmatch(text)
     if not match:
-        raise ValueError("expected SELECT .. FROM v PUSH|PULL JOIN e ON V.id = E.id1 [WHERE ..] [COUNT .. AS ..]")
+        raise ValueError("expected SELECT .. FROM v PUSH|PULL JOIN e ON V.id = E.id1 [AND ..] [WHERE ..] [COUNT .. AS ..]")
     outputs, kept = {}, []
     for item in _items(match["select"]):
         named = re.fullmatch(r"(.+?)\s+AS\s+(\w+)", item, re.I | re.S)
@@ -50,7 +51,13 @@ def graph_sql(text: str, **tables: DataFrame) -> Joined:
         else:
             raise ValueError(f"{item} needs AS and a name")
     nodes, edges = tables[match["nodes"]], tables[match["edges"]]
-    count = {match["name"]: match["count"]} if match["count"] else None
+    count = {}
+    for item in _items(match["count"]) if match["count"] else ():
+        named = re.fullmatch(r"(.+?)\s+AS\s+(\w+)", item, re.I | re.S)
+        if not named:
+            raise ValueError(f"COUNT {item} needs AS and a name")
+        count[named[2]] = named[1]
     if match["kind"].upper() == "PUSH":
-        return push_join(nodes, edges, match["end"], {**{k: f"V.{k}" for k in kept}, **outputs}, match["where"], count)
-    return pull_join(nodes, edges, match["end"], outputs, tuple(kept), having=match["where"], count=count)
+        chosen = " AND ".join(f"({c})" for c in (match["on"], match["where"]) if c) or None
+        return push_join(nodes, edges, match["end"], {**{k: f"V.{k}" for k in kept}, **outputs}, chosen, count)
+    return pull_join(nodes, edges, match["end"], outputs, tuple(kept), match["on"], match["where"], count)
