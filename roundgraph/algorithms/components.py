@@ -66,7 +66,7 @@ def _printed(run: RoundRunner, forest: DataFrame, edges: DataFrame, max_iters: i
 
 
 def _contracting(run: RoundRunner, forest: DataFrame, edges: DataFrame, max_iters: int | None) -> DataFrame:
-    forest = flattened(run, forest, JUMPS)
+    forest, _ = flattened(run, forest, JUMPS)
     edges, left = run.write(contract(edges.where("id1 < id2"), forest), "edges")
 
     def iteration(i: int) -> bool:
@@ -80,7 +80,7 @@ def _contracting(run: RoundRunner, forest: DataFrame, edges: DataFrame, max_iter
         forest, seen = run.write(stepped, "jump", {"moved": F.col("moved")})
         forest = forest.select("id", "p")
         if left["rows"] and seen["moved"]:
-            forest = flattened(run, forest, JUMPS)
+            forest, _ = flattened(run, forest, JUMPS)
             edges, left = run.write(contract(edges, forest), "edges")
         return seen["moved"] == 0
 

@@ -16,7 +16,7 @@ from .stars import grandparents, pointer_jump
 
 #: Pointer jumps of an iteration beyond the one that goes with the hooking. They move nodes, not edges, of which
 #: fewer are left the flatter the trees are; a constant number keeps the rounds logarithmic.
-JUMPS = 2
+JUMPS, FOREST_JUMPS = 2, 4
 
 
 def contract(edges: DataFrame, forest: DataFrame, *carried: str) -> DataFrame:
@@ -37,14 +37,15 @@ def either_way(edges: DataFrame, *carried: str) -> DataFrame:
     return one.union(two)
 
 
-def flattened(run: RoundRunner, forest: DataFrame, jumps: int) -> DataFrame:
-    """The forest after at most so many more pointer jumps, each of which halves its depth."""
+def flattened(run: RoundRunner, forest: DataFrame, jumps: int) -> tuple[DataFrame, bool]:
+    """The forest after at most so many more pointer jumps, each of which halves its depth, and whether all of its
+    trees are known to be stars."""
     for _ in range(jumps):
         forest, seen = run.write(pointer_jump(forest), "flatten", {"moved": F.col("moved")})
         forest = forest.select("id", "p")
         if not seen["moved"]:
-            break
-    return forest
+            return forest, True
+    return forest, False
 
 
 def star_roots(chased: DataFrame) -> DataFrame:

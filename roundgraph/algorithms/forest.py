@@ -9,7 +9,7 @@ from ..functions.ids import uniform
 from ..operators.joins import pull_join
 from ..plans.rounds import Meter, RoundRunner
 from ..tables import GraphTables, as_edges
-from .contraction import JUMPS, advance, contract, either_way, flattened, star_roots
+from .contraction import FOREST_JUMPS, advance, contract, either_way, flattened, star_roots
 from .hooking import push_parent
 from .stars import detect_stars, grandparents, pointer_jump
 
@@ -45,8 +45,9 @@ def hook_min_edge(stars: DataFrame, edges: DataFrame) -> DataFrame:
     """(id, p, e): each star's root hooked across the lightest edge that leaves the star; e is null elsewhere."""
     sent = push_parent(stars, edges)
     inside = stars.where("s = 1").select("id", "p")
-    whole = f"struct({edge_order('E.w', 'E.id1', 'E.id2')} as e, E.p1 as p1)"
-    best = pull_join(inside, sent, "id2", {"b": f"min({whole}) FILTER (WHERE E.p1 <> V.p)"}, keep=("p",)).df
+    # folded by node and parent first: a hub meets as many rows as there are parents around it
+    light = sent.groupBy("id2", "p1").agg(F.min(F.expr(edge_order("w", "id1", "id2"))).alias("e"))
+    best = pull_join(inside, light, "id2", {"b": "min(struct(E.e as e, E.p1 as p1)) FILTER (WHERE E.p1 <> V.p)"}, keep=("p",)).df
     up = as_edges(best.where("b is not null"), "id", "p", ("b",))
     root = pull_join(stars.select("id", "p"), up, "id2", {"b": "min(E.b)"}, keep=("p",)).df
     return root.select("id", F.coalesce("b.p1", "p").alias("p"), F.col("b.e").alias("e"))
@@ -69,34 +70,45 @@ def spanning_forest(graph: GraphTables, weight: str = "w", prune_internal_edges:
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2", F.col(weight).alias("w")).where("id1 <> id2")
     nodes = graph.nodes.select("id")
-    return _contracting(run, nodes, edges) if prune_internal_edges else _printed(run, nodes, edges)
+    return _contracting(run, edges) if prune_internal_edges else _printed(run, nodes, edges)
 
 
-def _contracting(run: RoundRunner, nodes: DataFrame, edges: DataFrame) -> DataFrame:
-    order = F.expr(edge_order("w", "id1", "id2"))
-    edges, left = run.write(edges.where("id1 < id2").groupBy("id1", "id2").agg(F.min(order).alias("e")), "edges")
-    forest, empty = nodes.select("id", F.col("id").alias("p")), None
+def _contracting(run: RoundRunner, edges: DataFrame) -> DataFrame:
+    """Edges are numbered once in their order, so that every fold is a least number and a hash aggregate.
+
+    Once all trees are stars, their roots are all that the contracted edges name, and the others are left behind.
+    """
+    lightest = edges.where("id1 < id2").groupBy("id1", "id2").agg(F.min("w").alias("w"))
+    numbered = lightest.orderBy("w", "id1", "id2").withColumn("e", F.monotonically_increasing_id())
+    whole, left = run.write(numbered, "numbered", keep=True)
+    edges, forest = whole.select("id1", "id2", "e"), None
 
     def iteration(i: int) -> bool:
-        nonlocal forest, edges, left, empty
+        nonlocal forest, edges, left
         if not left["rows"]:
             return True
-        best = either_way(edges, "e").groupBy("id").agg(F.min(F.struct("e", "other")).alias("b"))
-        chased = grandparents(forest)
-        own = best.join(star_roots(chased), "id").select("id", "b.e", F.col("b.other").alias("up"))
+        best = either_way(edges, "e").groupBy("id").agg(F.min_by("other", "e").alias("up"), F.min("e").alias("e"))
+        chased = None if forest is None else grandparents(forest)
+        own = best if chased is None else best.join(star_roots(chased), "id").select("id", "up", "e")
         hooks, found = run.write(own, "hooks", keep=True)
         if found["rows"]:
-            run.keep(hooks.select(*flat()), "taken")
+            run.keep(hooks.select("e"), "taken")
         mates = hooks.select(F.col("id").alias("up"), F.col("up").alias("mate"))
-        two_cycle = (F.col("mate") == F.col("id")) & (F.col("id") < F.col("up"))
-        broken = hooks.join(mates, "up", "left").where(~F.coalesce(two_cycle, F.lit(False))).select("id", "up")
-        forest, _ = run.write(advance(chased, broken).select("id", "p"), "jump")
-        forest = flattened(run, forest, JUMPS)
+        two_cycle = F.coalesce((F.col("mate") == F.col("id")) & (F.col("id") < F.col("up")), F.lit(False))
+        met = hooks.join(mates, "up", "left")
+        if chased is None:
+            stepped = met.select("id", F.when(two_cycle, F.col("id")).otherwise(F.col("up")).alias("p"))
+        else:
+            stepped = advance(chased, met.where(~two_cycle).select("id", "up")).select("id", "p")
+        forest, _ = run.write(stepped, "jump")
+        forest, flat = flattened(run, forest, FOREST_JUMPS)
         edges, left = run.write(contract(edges, forest, "e"), "edges")
+        if flat:
+            forest = None
         return left["rows"] == 0
 
     run.until(iteration)
-    return run.kept_rows("taken", "id1 long, id2 long, w double").distinct()
+    return whole.join(run.kept_rows("taken", "e long").distinct(), "e").select("id1", "id2", "w")
 
 
 def _printed(run: RoundRunner, nodes: DataFrame, edges: DataFrame) -> DataFrame:

@@ -18,8 +18,12 @@ def push_parent(forest: DataFrame, edges: DataFrame) -> DataFrame:
 def best_neighbour_parent(stars: DataFrame, sent: DataFrame, conditional: bool) -> DataFrame:
     """(id, p, m) of the star nodes: the smallest parent across their edges; only other trees' if unconditional.
 
-    The conditional fold reads edge values alone and is aggregated before the nodes come in.
+    The conditional fold reads edge values alone and is aggregated before the nodes come in. The other compares them
+    with the node's: its edges are first folded by node and parent, so that a hub meets as many rows as there are
+    parents around it.
     """
+    if not conditional:
+        sent = sent.select("id2", "p1").distinct()
     inside = stars.where("s = 1").select("id", "p")
     fold = "min(E.p1)" if conditional else "min(E.p1) FILTER (WHERE E.p1 <> V.p)"
     return pull_join(inside, sent, "id2", {"m": fold}, keep=("p",)).df

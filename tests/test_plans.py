@@ -4,11 +4,15 @@ import re
 
 from pyspark.sql import functions as F
 
+from roundgraph.algorithms.contraction import either_way
+from roundgraph.algorithms.forest import hook_min_edge
+from roundgraph.algorithms.hooking import best_neighbour_parent, push_parent
 from roundgraph.operators.joins import pull_join, push_join
 from roundgraph.plans.planner import choose_pull_plan
 from roundgraph.plans.rounds import RoundRunner
 from roundgraph.relational import catalog
 from roundgraph.sources import formats
+from roundgraph.tables import GraphTables
 
 
 def plan_of(df):
@@ -29,6 +33,19 @@ def test_folds_on_edges_are_partial_before_the_exchange(spark):
     assert "SortAggregate" not in plan
 
 
+def test_hooks_fold_edges_before_they_are_sent(spark):
+    """Between the push along the edges and the next exchange there is a partial fold, in both hooks and both methods."""
+    g = GraphTables(spark.range(50), spark.range(1000).select((F.col("id") % 50).alias("id1"), (F.col("id") * 7 % 50).alias("id2"), F.lit(1.0).alias("w")))
+    stars = g.nodes.select("id", F.col("id").alias("p"), F.lit(1).alias("s"))
+    pushed = push_parent(stars, g.edges)
+    plain, mixed = (plan_of(best_neighbour_parent(stars, pushed, c)) for c in (True, False))
+    assert "partial_min(p1" in plain
+    assert len(re.findall(r"HashAggregate\(keys=\[id2#\d+L, p1#\d+L\], functions=\[\]", mixed)) == 2
+    assert "partial_min(struct(w" in plan_of(hook_min_edge(stars, g.edges))
+    contracted = plan_of(either_way(g.edges).groupBy("id").agg(F.min("other")))
+    assert "functions=[partial_min(other" in contracted
+
+
 def test_plan_choice():
     assert choose_pull_plan({"m": "min(E.p1)"}) == "eager"
     assert choose_pull_plan({"m": "min(E.p1) FILTER (WHERE E.p1 <> V.p)"}) == "join_fold"
