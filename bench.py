@@ -91,15 +91,15 @@ def main() -> None:
     timed("bfs_order_6", lambda m: bfs(graphs["order"], 1, 6, meter=m), True)
     timed("bfs_generic_6", lambda m: bfs_generic(graphs["order"], 1, 6, jobs=1, meter=m), True)
     timed("bfs_generic_two_jobs_6", lambda m: bfs_generic(graphs["order"], 1, 6, meter=m))
-    timed("kws_trade_3", lambda m: keyword_search(graphs["kw"], WORDS, 3, chain=1, meter=m), True)
-    timed("kws_generic_3", lambda m: keyword_search_generic(graphs["kw"], WORDS, 3, jobs=1, meter=m), True)
+    timed("kws_trade_3", lambda m: keyword_search(graphs["kw"], WORDS, 3, chain=1, meter=m))
+    timed("kws_generic_3", lambda m: keyword_search_generic(graphs["kw"], WORDS, 3, jobs=1, meter=m))
     for name in ("trade", "order", "session", "chain"):
-        timed(f"cc_{name}", lambda m, n=name: components(graphs[n], meter=m), True)
-        timed(f"cc_h2m_{name}", lambda m, n=name: hash_to_min(graphs[n], meter=m), True)
-    timed("cc_unpruned_order", lambda m: components(graphs["order"], prune_internal_edges=False, meter=m), True)
+        timed(f"cc_{name}", lambda m, n=name: components(graphs[n], meter=m), name in ("order", "chain"))
+        timed(f"cc_h2m_{name}", lambda m, n=name: hash_to_min(graphs[n], meter=m), name in ("order", "chain"))
+    timed("cc_unpruned_order", lambda m: components(graphs["order"], prune_internal_edges=False, meter=m))
     held = graphs["order"].edges.count() // 12
     timed("cc_hg2m_order", lambda m: hash_greater_to_min(graphs["order"], memory_budget_rows=held, meter=m))
-    timed("msf_order", lambda m: spanning_forest(graphs["order_w"], meter=m), True)
+    timed("msf_order", lambda m: spanning_forest(graphs["order_w"], meter=m))
     timed("msf_unpruned_order", lambda m: spanning_forest(graphs["order_w"], prune_internal_edges=False, meter=m))
     timed("msf_coorder", lambda m: spanning_forest(graphs["coorder"], meter=m), True)
     held, n = graphs["coorder"].edges.count() // 12, graphs["coorder"].nodes.count()
@@ -118,11 +118,13 @@ def main() -> None:
     }
     sweeps: dict[str, dict] = {}
     for name, (graph, method) in methods.items():
-        by_size = {p: run_of(lambda m, g=stored(sample_subgraph(graphs[graph], p)): method(g, m))[0] for p in (20, 40, 60, 80, 100)}
+        sizes = (20, 40, 60, 80, 100) if name in ("components", "hash_to_min") else (20, 60, 100)
+        by_size = {p: run_of(lambda m, g=stored(sample_subgraph(graphs[graph], p)): method(g, m))[0] for p in sizes}
         sweep = machine_sweep(lambda m: method(graphs[graph], m), spark, (4, 10, 16))
         by_machines = {t: round(s, 3) for t, s, _ in sweep}
         curves = {"scale": {k: round(v, 3) for k, v in scale_curve(by_size).items()}, "speed_up": {k: round(v, 3) for k, v in speedup_curve(by_machines).items()}}
         sweeps[name] = {"size": by_size, "machines": by_machines, "communication": {t: int(m.most("task_rows")) for t, _, m in sweep}, **curves}
+        print(name, by_size, by_machines, file=sys.stderr, flush=True)
 
     pairs = {"rank": ("pagerank_generic_6", "pagerank_next_6"), "distance": ("bfs_generic_6", "bfs_order_6"), "keywords": ("kws_generic_3", "kws_trade_3")}
     pairs |= {f"components_{n}": (f"cc_h2m_{n}", f"cc_{n}") for n in ("trade", "order", "session", "chain")}

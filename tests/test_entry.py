@@ -9,7 +9,7 @@ import pytest
 
 import __spark_entry__ as entry
 
-SLOW = ("cc_order_", "pagerank_next_", "msf_order_edges_", "kws_rmax_", "bfs_order_", "load_moments_")
+SLOW = ("cc_order_", "pagerank_next_", "msf_order_edges_", "msf_order_weight_", "machines_", "kws_rmax_", "bfs_order_", "load_moments_")
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 
