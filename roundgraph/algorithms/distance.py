@@ -12,15 +12,18 @@ from ..plans.rounds import Meter, RoundRunner
 from ..tables import GraphTables
 
 
-def bfs(graph: GraphTables, source: int | Iterable[int], max_depth: int | None = None, frontier: bool = True, meter: Meter | None = None) -> DataFrame:
+def bfs(graph: GraphTables, source: int | Iterable[int], max_depth: int | None = None, frontier: bool = True, place_edges: bool = False, meter: Meter | None = None) -> DataFrame:
     """(id, d): hops from the nearest source, null where none is reached (within max_depth).
 
     One push and one pull a level, until a level finds nobody. With ``frontier`` only the last level's nodes
-    push: whoever an older level can reach has its distance already.
+    push: whoever an older level can reach has its distance already. With place_edges the edges are written once in
+    buckets by their first end, and no level sends them again.
     """
     sources = [source] if isinstance(source, int) else list(source)
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2")
+    if place_edges:
+        edges = run.place(edges, "id1")
     state = graph.nodes.select("id", F.when(F.col("id").isin(sources), F.lit(0)).cast("int").alias("d"))
 
     def level(i: int) -> bool:

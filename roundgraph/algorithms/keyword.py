@@ -25,15 +25,17 @@ def assign_keywords(nodes: DataFrame, vocabulary: Sequence[str], per_node: int =
     return nodes.withColumn("t", F.concat_ws(" ", *picks))
 
 
-def keyword_search(graph: GraphTables, keywords: Sequence[str], rmax: int = 3, text_col: str = "t", match: str = "token", chain: int = 2, meter: Meter | None = None) -> DataFrame:
+def keyword_search(graph: GraphTables, keywords: Sequence[str], rmax: int = 3, text_col: str = "t", match: str = "token", chain: int = 2, place_edges: bool = False, meter: Meter | None = None) -> DataFrame:
     """(id, p_1, d_1, ..., p_l, d_l): for each keyword the nearest node holding it, ties to the smaller id.
 
     Only nodes that reach all keywords are answers. A pair (d, p) travels as one bigint, d * 2^48 + p for ids
     below 2^48, so that its minimum is a hash aggregate; larger ids travel as structs. The state is written every
-    ``chain`` levels.
+    ``chain`` levels; with place_edges the edges are written once in buckets by their first end.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2")
+    if place_edges:
+        edges = run.place(edges, "id1")
     names = [f"k_{i}" for i in range(1, len(keywords) + 1)]
     largest = graph.nodes.agg(F.max("id"), F.min("id")).first()
     packed = largest[0] is None or (largest[0] < 1 << 48 and largest[1] >= 0)

@@ -9,15 +9,18 @@ from ..operators.joins import pull_join, push_join
 from ..plans.rounds import Meter, RoundRunner
 from ..tables import GraphTables
 
-def pagerank(graph: GraphTables, num_iters: int = 6, alpha: float = 0.15, tol: float | None = None, redistribute_dangling: bool = False, chain: int = 3, meter: Meter | None = None) -> DataFrame:
+def pagerank(graph: GraphTables, num_iters: int = 6, alpha: float = 0.15, tol: float | None = None, redistribute_dangling: bool = False, chain: int = 3, place_edges: bool = False, meter: Meter | None = None) -> DataFrame:
     """(id, r): r = alpha / N + (1 - alpha) * sum of r / out-degree over the in-links.
 
     Without in-links a node has the teleport share alone. The rank of a node without out-links goes nowhere,
     as in the plain formula, unless redistribute_dangling deals it out evenly. tol stops early once the ranks
-    move by less in total. The state is written every ``chain`` iterations.
+    move by less in total. The state is written every ``chain`` iterations. With place_edges the edges are written
+    once in buckets by their first end, and no iteration sends them again.
     """
     run = RoundRunner(graph.nodes.sparkSession, meter)
     edges = graph.edges.select("id1", "id2")
+    if place_edges:
+        edges = run.place(edges, "id1")
     state = pull_join(graph.nodes, edges, "id1", {"out_deg": "count(*)"}).df
     state, seen = run.write(state, "degree")
     n = seen["rows"]

@@ -111,6 +111,13 @@ def _remove(spark: SparkSession, path: str) -> None:
         pass
 
 
+def _drop(spark: SparkSession, name: str) -> None:
+    try:
+        spark.sql(f"DROP TABLE IF EXISTS {name}")
+    except Exception:  # noqa: BLE001  the session is gone at exit, and with it the names of local catalogs
+        pass
+
+
 class RoundRunner:
     """Writes each round's table as Parquet, so that lineage ends there and a lost executor loses no state.
 
@@ -140,6 +147,18 @@ class RoundRunner:
                 self._delete(earlier.pop(0))
         return self.spark.read.schema(df.schema).parquet(path), found
 
+    def place(self, edges: DataFrame, by: str) -> DataFrame:
+        """edges written once in buckets by ``by``, as many as there are shuffle partitions: joins with them on it, and
+        folds by it, need no exchange of them. The table's files lie in the run's folder; its name goes at exit."""
+        buckets, name = int(self.spark.conf.get("spark.sql.shuffle.partitions")), f"roundgraph_{uuid.uuid4().hex[:16]}"
+        began = time.time()
+        with jobs_of(self.spark, self.meter.measure) as cost:
+            dealt = edges.repartition(buckets, F.col(by)).write.bucketBy(buckets, by).sortBy(by).format("parquet")
+            dealt.option("path", f"{self.folder}/{name}").saveAsTable(name)
+        atexit.register(_drop, self.spark, name)
+        self.meter.add("place", 0, time.time() - began, cost)
+        return self.spark.table(name)
+
     def keep(self, df: DataFrame, name: str) -> None:
         """Part of a written table that the result is made of."""
         self.parts.setdefault(name, []).append(df)

@@ -65,6 +65,15 @@ def test_bucketed_edges_stay_where_they_are(spark):
     spark.sql("drop table bucketed_for_plan")
 
 
+def test_placed_edges_are_not_sent_again(spark):
+    run = RoundRunner(spark)
+    edges = run.place(spark.range(1000).select((F.col("id") % 50).alias("id1"), F.col("id").alias("id2")), "id1")
+    plan = plan_of(push_join(spark.range(50).hint("merge"), edges, "id1", {"x": "V.id"}).df)
+    assert plan.count("Exchange hashpartitioning") <= 1 and "SelectedBucketsCount: 4 out of 4" in plan
+    assert "Exchange" not in plan_of(edges.groupBy("id1").count())
+    assert edges.count() == 1000
+
+
 def test_written_rounds_end_lineage(spark):
     run = RoundRunner(spark)
     df = spark.range(100)
