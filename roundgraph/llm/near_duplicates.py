@@ -259,7 +259,7 @@ def large_group_edges(members: DataFrame, least: float, depth: int, group_rows:
 
     def first(rows: DataFrame, *by: str) -> DataFrame:
         chosen = rows.groupBy(*by).agg(F.min_by(F.struct("id", "values"), "id").alias("p"))
-        return chosen.select(*by, F.col("p.id").alias("pid"), F.col("p.values").alias("pvalues"))
+        return stored(chosen.select(*by, F.col("p.id").alias("pid"), F.col("p.values").alias("pvalues")), "pivots")
 
     marked = stored(members.join(first(members, "key"), "key").withColumn("alike", alike("values", "pvalues")).drop("pvalues"), "marked")
     every = marked.where("alike and id <> pid").select(F.col("id").alias("a"), F.col("pid").alias("b"))
@@ -277,7 +277,7 @@ def large_group_edges(members: DataFrame, least: float, depth: int, group_rows:
     blocks = lambda n: F.ceil(n / F.lit(group_rows)).cast("int")
     salt = lambda n: F.pmod(F.xxhash64("id", F.lit("block")), blocks(n)).cast("int")
     rest = left.groupBy("key").agg(F.count("*").alias("m"))
-    sizes = marked.select("key", "n").distinct().join(rest, "key")
+    sizes = stored(marked.select("key", "n").distinct().join(rest, "key"), "sizes")
     spread = lambda n: F.explode(F.sequence(F.lit(0), blocks(n) - 1))
     ones = left.drop("n").join(sizes, "key").select("key", salt(F.col("m")).alias("i"), spread(F.col("n")).alias("j"), F.lit(0).alias("side"), "id", "values")
     others = marked.drop("n").join(sizes, "key").select("key", spread(F.col("m")).alias("i"), salt(F.col("n")).alias("j"), F.lit(1).alias("side"), "id", "values")
@@ -404,14 +404,15 @@ def linked_texts(docs: DataFrame, key: str, text: str, threshold: float = THRESH
     nodes = stored(nodes.select("id", "signature"), "nodes", "none")
 
     keyed = nodes.select("id", F.explode(prefix_keys(F.col("signature"), depth)).alias("at")).select("id", "at.*")
-    shared = keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1")
+    # counts are written before they are joined, here and below: Spark splits large keys between two plain tables
+    shared = stored(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "shared")
     upper = nodes.select("id", F.substring("signature", 1, VALUES).alias("values"))
     members = stored(keyed.join(shared, "key").join(upper, "id").select("key", "n", "tree", "id", "values"), "members", "none")
     edges = group_edges(members.where(F.col("n") <= group_rows), least, depth)
     edges = edges.union(large_group_edges(members.where(F.col("n") > group_rows), least, depth, group_rows))
     clusters = connected(edges)
 
-    sized = clusters.groupBy("root").agg(F.count("*").alias("size"))
+    sized = stored(clusters.groupBy("root").agg(F.count("*").alias("size")), "sized")
     blocks = F.ceil(F.col("size") / block_rows).cast("int")
     placed = (
         clusters.join(sized, "root")
@@ -426,7 +427,7 @@ def linked_texts(docs: DataFrame, key: str, text: str, threshold: float = THRESH
     verified = stored(verify(cells, threshold), "verified")
     linked = verified.groupBy("id").agg(F.sum("links").alias("links"))
     grouped = connected(verified.where("id <> root").select(F.col("id").alias("a"), F.col("root").alias("b")))
-    heads = grouped.join(classes, "id").groupBy("root").agg(F.min("first").alias("head"))
+    heads = stored(grouped.join(classes, "id").groupBy("root").agg(F.min("first").alias("head")), "heads")
 
     found = (
         classes.join(linked, "id", "left")
