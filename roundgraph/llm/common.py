@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import atexit
 import ctypes
+import gc
 import re
 import tempfile
 import uuid
@@ -62,7 +63,18 @@ def stored(df: DataFrame, name: str = "table", compression: str = "zstd") -> Dat
     """df written as Parquet in the shared folder and read again: cuts lineage and survives lost executors."""
     path = f"{shared_dir(df.sparkSession)}/{name}"
     df.write.option("compression", compression).parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    table = df.sparkSession.read.schema(df.schema).parquet(path)
+    table.stored_in = path
+    return table
+
+
+def discard(spark: SparkSession, *tables: DataFrame) -> None:
+    """Deletes stored tables that nothing reads any more, and has the driver collect its garbage: Spark deletes a
+    shuffle's files once the driver has let go of it, which may else be long after its last use."""
+    for table in tables:
+        _remove(spark, table.stored_in)
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
 def small_batches(spark: SparkSession) -> None:

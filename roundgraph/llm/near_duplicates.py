@@ -31,7 +31,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import BinaryType
 
-from .common import map_rows, stored, utf8, words
+from .common import discard, map_rows, stored, utf8, words
 
 SHINGLE, THRESHOLD = 5, 0.8
 TREES, DEEPEST, TARGET_RECALL = 24, 8, 0.99999
@@ -310,13 +310,15 @@ def connected(edges: DataFrame) -> DataFrame:
     mark = None
     while True:
         both = state.union(state.select("b", "a"))
-        least = stored(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), "least")
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        first = stored(both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")), "least")
+        large = both.join(first, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
         large = stored(large, "large")
         least = stored(large.groupBy("a").agg(F.min("b").alias("m")), "least")
         small = large.join(least, "a").where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b")).union(least)
+        before = state
         state = stored(small.where("a <> b").distinct(), "edges")
         seen = state.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
+        discard(edges.sparkSession, before, first, large, least)
         if seen == mark:
             break
         mark = seen
@@ -411,6 +413,7 @@ def linked_texts(docs: DataFrame, key: str, text: str, threshold: float = THRESH
     edges = group_edges(members.where(F.col("n") <= group_rows), least, depth)
     edges = edges.union(large_group_edges(members.where(F.col("n") > group_rows), least, depth, group_rows))
     clusters = connected(edges)
+    discard(docs.sparkSession, nodes, shared, members)
 
     sized = stored(clusters.groupBy("root").agg(F.count("*").alias("size")), "sized")
     blocks = F.ceil(F.col("size") / block_rows).cast("int")
@@ -425,6 +428,7 @@ def linked_texts(docs: DataFrame, key: str, text: str, threshold: float = THRESH
     met = shingled(placed.join(bodies, body).dropDuplicates(body), shingle).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     cells = met.select("cluster", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), (F.col("own") > F.col("other")).cast("int").alias("side"), "id", "texts", "shingles")
     verified = stored(verify(cells, threshold), "verified")
+    discard(docs.sparkSession)
     linked = verified.groupBy("id").agg(F.sum("links").alias("links"))
     grouped = connected(verified.where("id <> root").select(F.col("id").alias("a"), F.col("root").alias("b")))
     heads = stored(grouped.join(classes, "id").groupBy("root").agg(F.min("first").alias("head")), "heads")
