@@ -118,9 +118,9 @@ def main() -> None:
     }
     sweeps: dict[str, dict] = {}
     for name, (graph, method) in methods.items():
-        sizes = (20, 40, 60, 80, 100) if name in ("components", "hash_to_min") else (20, 60, 100)
+        sizes = (20, 40, 60, 80, 100) if name == "components" else (20, 60, 100)
         by_size = {p: run_of(lambda m, g=stored(sample_subgraph(graphs[graph], p)): method(g, m))[0] for p in sizes}
-        sweep = machine_sweep(lambda m: method(graphs[graph], m), spark, (4, 10, 16))
+        sweep = machine_sweep(lambda m: method(graphs[graph], m), spark, (4, 16) if name in ("components_trade", "components_chain", "hash_to_min") else (4, 10, 16))
         by_machines = {t: round(s, 3) for t, s, _ in sweep}
         curves = {"scale": {k: round(v, 3) for k, v in scale_curve(by_size).items()}, "speed_up": {k: round(v, 3) for k, v in speedup_curve(by_machines).items()}}
         sweeps[name] = {"size": by_size, "machines": by_machines, "communication": {t: int(m.most("task_rows")) for t, _, m in sweep}, **curves}
