@@ -64,6 +64,15 @@ def test_components_of_random_graphs(make, method):
     assert labels(method(make(nodes, edges))) == local_components(nodes, [e[:2] for e in edges])
 
 
+def test_greater_to_min_keeps_its_minima(make):
+    """Nodes whose sets hold smaller ones alone still tell their minimum, and the minima before hear of it."""
+    edges = [(6, 4), (5, 4), (2, 6), (3, 5), (1, 3)]
+    assert labels(hash_greater_to_min(make(range(1, 7), edges))) == {i: 1 for i in range(1, 7)}
+    order, meter = random.Random(1).sample(range(200), 200), Meter()
+    assert set(labels(hash_greater_to_min(make(order, list(zip(order, order[1:]))), meter=meter)).values()) == {0}
+    assert meter.iterations <= 16
+
+
 def test_components_special_cases(make):
     assert labels(components(make([3, 1, 2], []))) == {1: 1, 2: 2, 3: 3}
     assert labels(components(make([1, 2, 3], [(1, 1), (1, 2), (2, 1), (1, 2)]))) == {1: 1, 2: 1, 3: 3}
