@@ -1,11 +1,11 @@
 """Secret scan: patterns find key material; a guess-cost model scores values in credential context.
 
-The guess cost of a value is the cheapest way to cut it into dictionary words, dates, repeats, keyboard
-or alphabet walks and brute-force spans, found by dynamic programming in log10 guesses. Values whose
+The guess cost of a value is the cheapest way to cut it into dictionary words, dates, repeats (of a unit of one to four
+characters), keyboard or alphabet walks and brute-force spans, found by dynamic programming in log10 guesses. Values whose
 cost reaches the threshold become spans of kind ``guess`` beside the pattern spans. Words are frequent password
 words and the whole words of a tokenizer's vocabulary, ranked by their place in it.
-Nulls are empty texts. Every text and value is scanned whole, in time linear in its length: walks and repeats
-are offered at every end up to ``NEAR_ENDS`` characters and at their last one.
+Nulls are empty texts. Every text and value is scanned whole, in time linear in its length, and every segment counts:
+words of any length, walks and repeats from every start to every end (see ``Stretch``).
 """
 
 from __future__ import annotations
@@ -42,8 +42,8 @@ COMMON_WORDS = (
 ).split()
 #: Rows of a keyboard and the alphabet, walked in either direction.
 WALKS = ("qwertyuiop", "asdfghjkl", "zxcvbnm", "1234567890", "abcdefghijklmnopqrstuvwxyz", "0123456789")
-#: Lengths of words looked for, and ends of a walk or repeat that are all offered.
-LONGEST, NEAR_ENDS = 20, 64
+#: Lengths of the units that repeat.
+PERIODS = (1, 2, 3, 4)
 LEET = str.maketrans("@4301$5!7", "aaeoissit")
 NEXT = {a + b for w in WALKS for x in (w, w[::-1]) for a, b in zip(x, x[1:])}
 _YEAR, _MONTH, _DAY = r"(?:19|20)\d\d", r"(?:0[1-9]|1[0-2])", r"(?:0[1-9]|[12]\d|3[01])"
@@ -58,24 +58,69 @@ SEGMENT, YEARS, DAYS, WALK = 0.3, math.log10(120), math.log10(365), math.log10(4
 THRESHOLD = 10.0
 
 
+class Words(dict):
+    """Ranks by word, and the beginnings of all words, which tell where a search may end."""
+
+    def __init__(self, ranks: dict[str, float]):
+        super().__init__(ranks)
+        self.heads = {w[:k] for w in ranks for k in range(1, len(w) + 1)}
+
+
 @functools.cache
-def word_ranks(vocabulary: str | None) -> dict[str, float]:
+def word_ranks(vocabulary: str | None) -> Words:
     """log10 of each word's rank: COMMON_WORDS, then the lower-case words of three letters or more that a vocabulary
     file of the tokenizers library holds whole, in the order of their ids."""
     words = list(COMMON_WORDS)
     if vocabulary is not None:
         with open(vocabulary) as f:
             ids = json.load(f)["model"]["vocab"]
-        words += [t[:-4] for t in sorted(ids, key=ids.get) if re.fullmatch(r"[a-z]{3,20}</w>", t)]
+        words += [t[:-4] for t in sorted(ids, key=ids.get) if re.fullmatch(r"[a-z]{3,}</w>", t)]
     ranks: dict[str, float] = {}
     for i, w in enumerate(words):
         ranks.setdefault(w, math.log10(i + 2))
-    return ranks
+    return Words(ranks)
+
+
+class Stretch:
+    """The cheapest start of a walk or repeat for each end, ends ascending, inside one stretch of text at a time.
+
+    A segment costs what its start does and log10 of its size, which grows ever more slowly: of two starts the older
+    one, once no dearer, stays so. So the starts that may yet be the cheapest form a stack, the cheapest on top, each
+    with the end at which the one below overtakes it; these ends grow downwards. A start is put in and taken out once.
+    """
+
+    def __init__(self):
+        self.last, self.starts = -1, []
+
+    def add(self, start: int, cost: float, end: int, last: int) -> None:
+        """A start whose first end is end, in a stretch that ends at last."""
+        if last != self.last:
+            self.last, self.starts = last, []
+        self.best(end)
+        starts, until = self.starts, math.inf
+        while starts:
+            older, least, overtaken = starts[-1]
+            until = math.inf
+            if (ratio := 10 ** min(0.0, least - cost)) < 1:
+                until = start + ratio * (start - older) / (1 - ratio)
+            if until <= end:
+                return
+            if until <= last and until < overtaken:
+                break
+            starts.pop()
+            until = math.inf
+        starts.append((start, cost, until))
+
+    def best(self, end: int) -> tuple[int, float]:
+        """The cheapest start for this end, and its cost."""
+        while self.starts and self.starts[-1][2] <= end:
+            self.starts.pop()
+        return self.starts[-1][:2] if self.starts else (0, math.inf)
 
 
 def guess_cost(value: str, ranks: dict[str, float] | None = None) -> tuple[float, list[tuple[str, int, int]]]:
     """log10 guesses of the cheapest segmentation, and its segments (kind, start, end)."""
-    ranks = word_ranks(None) if ranks is None else ranks
+    ranks = word_ranks(None) if ranks is None else ranks if isinstance(ranks, Words) else Words(ranks)
     n, low = len(value), value.lower()
     plain = low.translate(LEET)
     #: Costs up to each place where the last segment is any other one, and where it is a brute-force span, which the
@@ -84,16 +129,15 @@ def guess_cost(value: str, ranks: dict[str, float] | None = None) -> tuple[float
     brutal: list[float] = [math.inf] * (n + 1)
     back: list[tuple[str, int]] = [("", 0)] * (n + 1)
     begun: list[int] = [0] * (n + 1)
-    #: How many characters from i on are those of period places before, counted from i + period; how long a walk is.
-    same, walk = {p: [0] * (n + 1) for p in (1, 2, 3, 4)}, [1] * (n + 1)
+    #: Costs up to each place, however it is reached; the longest repeat of each period, and walk, from it on.
+    costs, repeat, walk = [0.0] * n, {p: [p] * (n + 1) for p in PERIODS}, [1] * (n + 1)
     for i in range(n - 2, -1, -1):
-        for p, run in same.items():
-            run[i] = run[i + 1] + 1 if i + p < n and low[i] == low[i + p] else 0
+        for p, size in repeat.items():
+            size[i] = size[i + 1] + 1 if i + p < n and low[i] == low[i + p] else p
         walk[i] = walk[i + 1] + 1 if low[i : i + 2] in NEXT else 1
-
-    def ends(least: int, most: int) -> list[int]:
-        sizes = list(range(least, min(most, NEAR_ENDS) + 1))
-        return [*sizes, most] if most > NEAR_ENDS else sizes
+    #: Least size, sizes, kind, period and starts.
+    stretches = [(3 if p == 1 else 2 * p, repeat[p], "repeat", p, Stretch()) for p in PERIODS]
+    stretches.append((4, walk, "walk", 1, Stretch()))
 
     brute = [
         CHARACTER["digit" if c.isdigit() else "lower" if c.islower() else "upper" if c.isupper() else "other"]
@@ -104,12 +148,23 @@ def guess_cost(value: str, ranks: dict[str, float] | None = None) -> tuple[float
         if cost < best[end]:
             best[end], back[end] = cost, (kind, start)
 
-    for i in range(n):
-        at = min(best[i], brutal[i])
+    for i in range(n + 1):
+        for least, sizes, kind, period, stretch in stretches:
+            start = i - least
+            if start >= 0 and sizes[start] >= least:
+                once = sum(brute[start : start + period]) if kind == "repeat" else WALK
+                stretch.add(start, costs[start] + SEGMENT + once, i, start + sizes[start])
+            if i <= stretch.last:
+                start, cost = stretch.best(i)
+                offer(i, cost + math.log10((i - start) / period), kind, start)
+        if i == n:
+            break
+        at = costs[i] = min(best[i], brutal[i])
         brutal[i + 1] = min(brutal[i], best[i] + SEGMENT) + brute[i]
         begun[i + 1] = begun[i] if brutal[i] <= best[i] + SEGMENT else i
-        for size in range(3, min(LONGEST, n - i) + 1):
-            end = i + size
+        for end in range(i + 1, n + 1):
+            if low[i:end] not in ranks.heads and plain[i:end] not in ranks.heads:
+                break
             rank = ranks.get(low[i:end])
             leet = 0.0
             if rank is None and (rank := ranks.get(plain[i:end])) is not None:
@@ -121,12 +176,6 @@ def guess_cost(value: str, ranks: dict[str, float] | None = None) -> tuple[float
             for form in DATES:
                 if m := form.match(low, i):
                     offer(m.end(), at + SEGMENT + YEARS + (DAYS if m.end() - i > 4 else 0), "date", i)
-        for period in (1, 2, 3, 4):
-            unit, least = sum(brute[i : i + period]), 3 if period == 1 else 2 * period
-            for size in ends(least, same[period][i] + period):
-                offer(i + size, at + SEGMENT + unit + math.log10(size / period), "repeat", i)
-        for size in ends(4, walk[i]):
-            offer(i + size, at + SEGMENT + WALK + math.log10(size), "walk", i)
     parts: list[tuple[str, int, int]] = []
     at = n
     while at > 0:

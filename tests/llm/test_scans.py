@@ -170,6 +170,32 @@ def test_guess_cost_is_the_least_of_all_segmentations():
     assert secrets.guess_cost("abcdefdragon", ranks)[0] < 6
 
 
+def test_walks_and_repeats_may_end_anywhere():
+    rng, ranks = random.Random(4), secrets.word_ranks(None)
+    pieces = ["d", "a", "as", "12", "21", "aB", "abc", "1", "9"]
+    made = ["".join(rng.choice(pieces) * rng.choice([1, 3, 40, 70]) for _ in range(4))[:110] for _ in range(12)]
+    for value in ["d" * 99 + "ragon", "mas" * 25 + "ter", "12" * 40 + "3456", *made]:
+        cost, parts = secrets.guess_cost(value, ranks)
+        assert cost == pytest.approx(exhaustive(value, ranks)), value
+        assert "".join(value[a:b] for _, a, b in parts) == value
+    assert [k for k, _, _ in secrets.guess_cost("d" * 1000 + "ragon", ranks)[1]] == ["repeat", "word"]
+    assert not [s for s in secrets.scan_text(b"passphrase: " + b"d" * 1000 + b"ragon", ranks=ranks)[0] if s[1] == 3]
+
+
+def test_long_values_take_little_time():
+    began = time.process_time()
+    for value in ("a" * 50_000, "12" * 25_000, "asdsasdsas" * 5_000):
+        assert secrets.guess_cost(value)[0] < 25
+    assert time.process_time() - began < 20
+
+
+def test_long_words_of_the_vocabulary():
+    from roundgraph.llm.tokens import vocabulary_path
+
+    ranks = secrets.word_ranks(vocabulary_path())
+    assert [k for k, _, _ in secrets.guess_cost("thinkbigsundaywithmarsha", ranks)[1]] == ["word"]
+
+
 def test_ordinary_words_are_no_secrets():
     from roundgraph.llm.tokens import vocabulary_path
 
